@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate
+from fewpass.llm import decontaminate, tokens
 from fewpass.llm.common import table
 
 
@@ -13,7 +13,14 @@ def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return decontaminate.digest_columns(found)
 
 
+def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from fewpass import _tokenizer_assets
+
+    return tokens.token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
+
+
 QUERIES = {
+    "op1_token_counts": op1_token_counts,
     "op10_decontamination": op10_decontamination,
 }
 ORACLES: dict[str, str] = {}
