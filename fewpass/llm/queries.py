@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, tokens
+from fewpass.llm import decontaminate, secrets, tokens
 from fewpass.llm.common import table
 
 
@@ -19,7 +19,14 @@ def op1_token_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokens.token_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("piece_bpe_32k.model"))
 
 
+def op6_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from fewpass import _tokenizer_assets
+
+    return secrets.scan(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
+
+
 QUERIES = {
+    "op6_secrets": op6_secrets,
     "op1_token_counts": op1_token_counts,
     "op10_decontamination": op10_decontamination,
 }
