@@ -4,8 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, secrets, tokens
-from fewpass.llm.common import table
+from fewpass.llm import decontaminate, mixing, secrets, tokens
+from fewpass.llm.common import stage, table
 
 
 def op10_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -25,9 +25,16 @@ def op6_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return secrets.scan(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"))
 
 
+def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return mixing.per_document(mixing.plan(table(spark, sf_dir, "documents"), stage=lambda df: stage(df, "sizes")))
+
+
 QUERIES = {
+    "op8_mixing": op8_mixing,
     "op6_secrets": op6_secrets,
     "op1_token_counts": op1_token_counts,
     "op10_decontamination": op10_decontamination,
 }
-ORACLES: dict[str, str] = {}
+ORACLES: dict[str, str] = {
+    "op8_mixing": mixing.ORACLE.format(docs="documents") + mixing.ORACLE_PER_DOCUMENT,
+}
