@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, mixing, secrets, tokens
+from fewpass.llm import decontaminate, mixing, secrets, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -29,7 +29,13 @@ def op8_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixing.per_document(mixing.plan(table(spark, sf_dir, "documents"), stage=lambda df: stage(df, "sizes")))
 
 
+def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
 QUERIES = {
+    "op9_toxicity": op9_toxicity,
     "op8_mixing": op8_mixing,
     "op6_secrets": op6_secrets,
     "op1_token_counts": op1_token_counts,
