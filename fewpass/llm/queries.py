@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, mixing, secrets, tokens, toxicity
+from fewpass.llm import decontaminate, mixing, secrets, suffixes, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -34,7 +34,12 @@ def op9_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
     return toxicity.score(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
 
 
+def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return suffixes.remove_repeats(table(spark, sf_dir, "documents")).drop("spans")
+
+
 QUERIES = {
+    "op3_suffix_dedup": op3_suffix_dedup,
     "op9_toxicity": op9_toxicity,
     "op8_mixing": op8_mixing,
     "op6_secrets": op6_secrets,
