@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, mixing, secrets, suffixes, tokens, toxicity
+from fewpass.llm import decontaminate, jaccard, mixing, secrets, suffixes, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -38,7 +38,12 @@ def op3_suffix_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return suffixes.remove_repeats(table(spark, sf_dir, "documents")).drop("spans")
 
 
+def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return jaccard.similar(table(spark, sf_dir, "documents")).drop("node")
+
+
 QUERIES = {
+    "op7_jaccard_join": op7_jaccard_join,
     "op3_suffix_dedup": op3_suffix_dedup,
     "op9_toxicity": op9_toxicity,
     "op8_mixing": op8_mixing,
