@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, jaccard, mixing, secrets, suffixes, tokens, toxicity
+from fewpass.llm import decontaminate, forest, jaccard, mixing, secrets, suffixes, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -42,7 +42,12 @@ def op7_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.similar(table(spark, sf_dir, "documents")).drop("node")
 
 
+def op4_hash_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return forest.nearest(table(spark, sf_dir, "embeddings"))
+
+
 QUERIES = {
+    "op4_hash_forest": op4_hash_forest,
     "op7_jaccard_join": op7_jaccard_join,
     "op3_suffix_dedup": op3_suffix_dedup,
     "op9_toxicity": op9_toxicity,
