@@ -114,7 +114,7 @@ def _meet(k: int, trees: int, bits: int, miss: float, seed: int, largest: float)
             rows = rows.sort_values("lead", ignore_index=True)
             x, q = np.stack(rows.vector.to_numpy()).astype(float), np.stack(asked.vector.to_numpy()).astype(float)
             points, queries = unit(x, True), unit(q, False)
-            found = Forest(points, trees, bits, seed).search(queries, points, k, miss)
+            found = Forest(points, trees, bits, seed).search(queries, points, k + 1, miss)  # the query itself may be one of them
             members = rows.ids.to_numpy()
             for i, own in enumerate(found):
                 exact = (x[own] * q[i]).sum(axis=1)
