@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, forest, jaccard, mixing, secrets, suffixes, tokens, toxicity
+from fewpass.llm import decontaminate, forest, jaccard, kneser, mixing, secrets, suffixes, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -46,7 +46,12 @@ def op4_hash_forest(spark: SparkSession, sf_dir: str) -> DataFrame:
     return forest.nearest(table(spark, sf_dir, "embeddings"))
 
 
+def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return kneser.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 QUERIES = {
+    "op5_quality": op5_quality,
     "op4_hash_forest": op4_hash_forest,
     "op7_jaccard_join": op7_jaccard_join,
     "op3_suffix_dedup": op3_suffix_dedup,
