@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, forest, jaccard, kneser, mixing, secrets, suffixes, tokens, toxicity
+from fewpass.llm import decontaminate, forest, jaccard, kneser, mixing, secrets, suffixes, templates, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -50,7 +50,12 @@ def op5_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return kneser.judge(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
+def op2_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return templates.report(table(spark, sf_dir, "documents"))
+
+
 QUERIES = {
+    "op2_line_dedup": op2_line_dedup,
     "op5_quality": op5_quality,
     "op4_hash_forest": op4_hash_forest,
     "op7_jaccard_join": op7_jaccard_join,
