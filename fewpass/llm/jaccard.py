@@ -3,8 +3,8 @@
 Texts with one shingle set are one node. Every node orders its shingles by hash and shows a prefix long enough that
 two linked nodes share at least `need` shown shingles (a fixed share of their size), not just one.
 
-1. Groups: a node joins the smallest node that shares `need` shown shingles with it. Similar texts come together;
-   nothing depends on how well.
+1. Groups: every shingle's hub is the smallest node that shows it; a node joins the hubs that share `need` shown
+   shingles with it, and theirs. Similar texts come together; nothing depends on how well.
 2. Matrix: for each shingle, the groups whose union of shown shingles has it, with their members' range of sizes.
    Counting a node's shown shingles in a group's union bounds its overlap with any member from above; only groups
    that reach `need` and whose sizes fit are opened.
@@ -37,7 +37,7 @@ from fewpass.llm.shingles import set_keys, shingle_sets
 #: Words in a shingle, least similarity in percent, and how much longer than needed a prefix is, as a share of the set.
 WORDS, PERCENT, SLACK = 4, 85, 0.15
 #: Groups beyond which a shingle is not looked up, nodes that meet in one task, and pivots of an oversize group.
-HEAVY, BLOCK, PIVOTS = 64, 2048, 64
+HEAVY, BLOCK, PIVOTS = 64, 4096, 64
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
@@ -151,7 +151,7 @@ def linked_nodes(texts: DataFrame, nodes: DataFrame, words: int, percent: int, h
     # groups
     least = need(F.col("n"), percent)
     hubs = rows.where("hub <> node").groupBy("node", "n", "hub").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") >= least)
-    group = hubs.groupBy("node").agg(F.min("hub").alias("g"))
+    group = components(hubs.select(F.col("node").alias("a"), F.col("hub").alias("b"))).withColumnRenamed("label", "g")
     grouped = stage(rows.select("token", "node", "n").join(group, "node", "left").withColumn("g", F.coalesce("g", "node")), "grouped")
 
     # matrix
