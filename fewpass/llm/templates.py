@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from fewpass.llm.common import small_side, stage
 
-MIN_DOCS, DEPTH = 10, 3
+MIN_DOCS, DEPTH = 10, 4
 #: A token is constant at its place if it makes up this share of its leaf; a template has at least this share of constants.
 SHARE, CONSTANT = 0.1, 0.6
 FIELD = "<*>"
@@ -74,22 +74,25 @@ def dropped_lines(keyed: DataFrame, min_docs: int = MIN_DOCS, depth: int = DEPTH
     busy = stage(busy, "leaves")
     held = _lines(keyed, depth, whole=True).join(small_side(busy, busy.count()), "leaf")
     masked = F.transform(F.split("tokens", " "), lambda t: F.when(t.rlike("[0-9@]"), F.lit(FIELD)).otherwise(t))
-    held = stage(held.select("id", "th", "line", "leaf", masked.alias("tokens")), "lines")
-
-    kinds = stage(held.groupBy("leaf", "tokens").agg(F.count(F.lit(1)).alias("n")), "kinds")
-    totals = kinds.groupBy("leaf").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds"))
-    mixed = totals.where("kinds > 1").select("leaf", "total")
-    places = kinds.join(mixed, "leaf").select("leaf", "tokens", "n", "total", F.posexplode("tokens").alias("place", "token"))
-    weight = places.groupBy("leaf", "place", "token").agg(F.sum("n").alias("w"))
-    firm = places.join(weight, ["leaf", "place", "token"]).withColumn("firm", F.col("w") >= share * F.col("total"))
-    made = firm.groupBy("leaf", "tokens").agg(F.count_if("firm").alias("firm"), F.array_sort(F.collect_list(F.struct("place", F.when(F.col("firm"), F.col("token")).otherwise(F.lit(FIELD)).alias("token")))).alias("made"))
-    made = made.where(F.col("firm") >= constant * F.size("tokens")).select("leaf", "tokens", F.col("made.token").alias("template"))
-
-    named = held.join(made, ["leaf", "tokens"], "left").select("id", "th", "line", F.xxhash64("leaf", F.coalesce("template", "tokens")).alias("t1"), F.hash("leaf", F.coalesce("template", "tokens")).alias("t2"))
+    held = held.withColumn("tokens", F.array_join(masked, " "))
+    held = stage(held.select("id", "th", "line", "leaf", F.xxhash64("tokens").alias("kind"), "tokens"), "lines")
+
+    # from here on a line is its 64-bit kind inside its leaf, so no list of tokens is ever multiplied or shuffled
+    kinds = stage(held.groupBy("leaf", "kind").agg(F.count(F.lit(1)).alias("n"), F.any_value("tokens").alias("tokens")), "kinds")
+    mixed = kinds.groupBy("leaf").agg(F.sum("n").alias("total"), F.count(F.lit(1)).alias("kinds")).where("kinds > 1").select("leaf", "total")
+    places = kinds.join(mixed, "leaf").select("leaf", "kind", "n", "total", F.posexplode(F.split("tokens", " ")).alias("place", "token"))
+    places = places.select("leaf", "kind", "n", "total", "place", F.xxhash64("place", "token").alias("here"))
+    weight = places.groupBy("leaf", "here").agg(F.sum("n").alias("w"))
+    firm = places.join(weight, ["leaf", "here"]).withColumn("firm", F.col("w") >= share * F.col("total"))
+    held_place = F.when(F.col("firm"), F.col("here")).otherwise(F.xxhash64("place", F.lit(FIELD)))
+    made = firm.groupBy("leaf", "kind").agg(F.count_if("firm").alias("firm"), F.count(F.lit(1)).alias("size"), F.bit_xor(held_place).alias("loose"), F.bit_xor("here").alias("exact"))
+    made = made.select("leaf", "kind", F.when(F.col("firm") >= constant * F.col("size"), F.col("loose")).otherwise(F.col("exact")).alias("template"))
+
+    named = held.select("id", "th", "line", "leaf", "kind").join(made, ["leaf", "kind"], "left").select("id", "th", "line", "leaf", F.coalesce("template", "kind").alias("template"))
     named = stage(named, "named")
-    each = named.groupBy("t1", "t2", "id", "th").agg(F.min("line").alias("line"))
-    common = each.groupBy("t1", "t2").agg(F.count(F.lit(1)).alias("docs"), F.min(F.struct("id", "th", "line")).alias("first")).where(F.col("docs") >= min_docs)
-    gone = named.alias("a").join(common, ["t1", "t2"]).where(~(F.col("a.id").eqNullSafe(F.col("first.id")) & (F.col("a.th") == F.col("first.th")) & (F.col("a.line") == F.col("first.line"))))
+    each = named.groupBy("leaf", "template", "id", "th").agg(F.min("line").alias("line"))
+    common = each.groupBy("leaf", "template").agg(F.count(F.lit(1)).alias("docs"), F.min(F.struct("id", "th", "line")).alias("first")).where(F.col("docs") >= min_docs)
+    gone = named.alias("a").join(common, ["leaf", "template"]).where(~(F.col("a.id").eqNullSafe(F.col("first.id")) & (F.col("a.th") == F.col("first.th")) & (F.col("a.line") == F.col("first.line"))))
     return gone.groupBy("a.id", "a.th").agg(F.collect_set("a.line").alias("lines"))
 
 
