@@ -2,5 +2,4 @@
 
 from __future__ import annotations
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
+from fewpass.workloads import ORACLES, QUERIES, analysis, relational, sorts  # noqa: F401

@@ -5,7 +5,7 @@ from __future__ import annotations
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 
@@ -61,18 +61,17 @@ def _block_inversions(key: str):
 def settle_block_arrow(df: DataFrame, key: str, tie: str, d: int) -> DataFrame:
     """The pairwise clean-up with Arrow tables: one load in a worker at a time, for keys that only Python can compare."""
     schema = df.schema
-    for off in (0, d):
 
-        def run(table: pa.Table, off=off) -> pa.Table:
+    def sorter(off: int):
+        def run(table: pa.Table) -> pa.Table:
             table = table.sort_by([(key, "ascending"), (tie, "ascending")])
             w = (table.column("pos").to_numpy().min() + off) // (2 * d)
             start = max(0, w * 2 * d - off)
             at = table.schema.get_field_index("pos")
             return table.set_column(at, table.schema.field(at), pa.array(np.arange(start, start + table.num_rows), pa.int64()))
 
-        df = df.groupBy(F.expr(f"(pos + {off}L) div {2 * d}L")).applyInArrow(run, schema)
-    return df
-
+        return run
 
-def as_double(col: Column) -> Column:
-    return col.cast("double")
+    for off in (0, d):
+        df = df.groupBy(F.expr(f"(pos + {off}L) div {2 * d}L")).applyInArrow(sorter(off), schema)
+    return df
