@@ -7,9 +7,10 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import LongType
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def ordered_double(x: pd.Series) -> pd.Series:
     """The bits of a double as a bigint that orders as the double does: -0.0 as 0.0, NaN last, and no sign bit lost."""
     v = x.to_numpy(np.float64, na_value=np.nan) + 0.0
@@ -19,7 +20,7 @@ def ordered_double(x: pd.Series) -> pd.Series:
     return pd.Series((flipped >> np.uint64(1)).astype(np.int64))
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(LongType())
 def inversions(x: pd.Series) -> int:
     """Pairs out of order in a block, equal keys apart; values come in place order."""
 
