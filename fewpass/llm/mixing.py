@@ -88,7 +88,7 @@ def per_document(planned: DataFrame, id_col: str = "doc_id") -> DataFrame:
     each = planned.withColumn("row", F.explode(F.sequence(F.lit(1).cast("long"), "rows")))
     return each.select(
         F.col("id").alias(id_col), "size", "source_size", "target", (F.col("size") * F.col("copies")).alias("taken"),
-        F.when(F.col("copies") > 0, F.round(due(F.col("start") / F.greatest("target", F.col("source_size") * 1e-9), F.col("tilt")), 6)).alias("first_due"),
+        F.when(F.col("copies") > 0, F.round(F.abs(due(F.col("start") / F.greatest("target", F.col("source_size") * 1e-9), F.col("tilt"))), 6)).alias("first_due"),
     )
 
 
@@ -121,6 +121,6 @@ counted as (select *, case when size = 0 then 0 else cast(floor(target / source_
 """
 ORACLE_PER_DOCUMENT = """
 select doc_id, size, source_size, target, cast(size * copies as bigint) as taken,
-    case when copies > 0 then round(case when tilt = 0 then start / greatest(target, source_size * 1e-9) else ((1 + tilt) - sqrt((1 + tilt) * (1 + tilt) - 4 * tilt * (start / greatest(target, source_size * 1e-9)))) / (2 * tilt) end, 6) end as first_due
+    case when copies > 0 then round(abs(case when tilt = 0 then start / greatest(target, source_size * 1e-9) else ((1 + tilt) - sqrt((1 + tilt) * (1 + tilt) - 4 * tilt * (start / greatest(target, source_size * 1e-9)))) / (2 * tilt) end), 6) end as first_due
 from counted
 """

@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from fewpass.llm import decontaminate, forest, jaccard, kneser, mixing, secrets, suffixes, templates, tokens, toxicity
+from fewpass.llm import decontaminate, forest, jaccard, kneser, mixing, oracles, secrets, suffixes, templates, tokens, toxicity
 from fewpass.llm.common import stage, table
 
 
@@ -67,5 +67,8 @@ QUERIES = {
     "op10_decontamination": op10_decontamination,
 }
 ORACLES: dict[str, str] = {
+    "op3_suffix_dedup": oracles.SUFFIXES,
+    "op7_jaccard_join": oracles.JACCARD,
+    "op10_decontamination": oracles.DECONTAMINATION,
     "op8_mixing": mixing.ORACLE.format(docs="documents") + mixing.ORACLE_PER_DOCUMENT,
 }
