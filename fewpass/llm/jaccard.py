@@ -9,8 +9,10 @@ two linked nodes share at least `need` shown shingles (a fixed share of their si
    Counting a node's shown shingles in a group's union bounds its overlap with any member from above; only groups
    that reach `need` and whose sizes fit are opened.
 3. Shingles in more than `heavy` groups (a passage in many unlike texts) are not looked up: a node with few of them
-   lowers its bound by their number. Nodes that show `need` or more of them look up all, among their own kind.
-   Two linked nodes that share only heavy shingles are both of that kind, so no link is lost.
+   lowers its bound by their number. Nodes of which they make up half of `need` are hot and ask nothing here. A pair
+   with a node that is not hot is found when that one asks; pairs of hot nodes go through the same steps again among
+   their own kind, with their whole sets shown, where a passage weighs less. Nodes that are hot even there look up
+   all shingles. So no link is lost, and no shingle is ever met by all that show it unless they are made of such.
 4. Opening: members and queries meet in tasks of bounded size, where overlaps are counted exactly over the members'
    postings and only a spanning forest of the links is written. In a group larger than a task, blocks first meet
    common pivots; then only nodes outside the group's largest component meet the other blocks.
@@ -37,16 +39,18 @@ from fewpass.llm.shingles import set_keys, shingle_sets
 #: Words in a shingle, least similarity in percent, and how much longer than needed a prefix is, as a share of the set.
 WORDS, PERCENT, SLACK = 4, 85, 0.15
 #: Groups beyond which a shingle is not looked up, nodes that meet in one task, and pivots of an oversize group.
-HEAVY, BLOCK, PIVOTS = 64, 4096, 64
+HEAVY, BLOCK, PIVOTS = 16, 4096, 64
+#: Share of `need` in heavy shingles that makes a node hot the first time.
+HOT = 0.5
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
     return n + (-percent * n // 100) + np.ceil(SLACK * n).astype(np.int64)
 
 
-def need(n, percent: int):
+def need(n, percent: int, slack: float):
     """Shown shingles that a node of size n shares at least with any partner: a partner has at least percent of its size."""
-    return F.greatest(F.lit(1), F.floor(n * (SLACK * percent / 100) - 1e-9)).cast("long")
+    return F.greatest(F.lit(1), F.floor(n * (slack * percent / 100) - 1e-9)).cast("long")
 
 
 def _sets(batch: pa.RecordBatch, at: int, words: int) -> Iterator[tuple[int, np.ndarray, np.ndarray]]:
@@ -142,63 +146,97 @@ def _open(work: DataFrame, percent: int) -> DataFrame:
     return work.groupBy("g", "i", "j").applyInPandas(run, "a long, b long")
 
 
-def linked_nodes(texts: DataFrame, nodes: DataFrame, words: int, percent: int, heavy: int = HEAVY, block: int = BLOCK, pivots: int = PIVOTS) -> DataFrame:
-    """(a, b): links that connect all nodes as all links would. `nodes` has id, n, node of every row."""
-    shown = _shown(texts, words, percent)
-    shared = shown.groupBy("token").agg(F.min("node").alias("hub"), F.max("node").alias("top")).where("hub <> top").select("token", "hub")
-    rows = stage(shown.join(shared, "token").dropDuplicates(["token", "node"]), "shown")
+def _shared(shown: DataFrame) -> DataFrame:
+    """Shown shingles that more than one node shows, with the smallest of these nodes as hub."""
+    shared = stage(shown.groupBy("token").agg(F.min("node").alias("hub"), F.max("node").alias("top")).where("hub <> top").select("token", "hub"), "shared")
+    return stage(shown.join(shared, "token").dropDuplicates(["token", "node"]), "shown")
+
 
-    # groups
-    least = need(F.col("n"), percent)
+def _level(rows: DataFrame, percent: int, slack: float, heavy: int, last: bool) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Groups (node, g), the groups that a node has to open besides its own (node, g), and the hot nodes left over (node)."""
+    least = need(F.col("n"), percent, slack)
     hubs = rows.where("hub <> node").groupBy("node", "n", "hub").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") >= least)
     group = components(hubs.select(F.col("node").alias("a"), F.col("hub").alias("b"))).withColumnRenamed("label", "g")
     grouped = stage(rows.select("token", "node", "n").join(group, "node", "left").withColumn("g", F.coalesce("g", "node")), "grouped")
 
-    # matrix
-    matrix = grouped.groupBy("token", "g").agg(F.min("n").alias("small"), F.max("n").alias("large"))
-    breadth = matrix.groupBy("token").agg(F.count(F.lit(1)).alias("groups")).where("groups > 1").select("token", (F.col("groups") > heavy).alias("wide"))
+    matrix = grouped.groupBy("token", "g").agg(F.count(F.lit(1)).alias("rows"))
+    breadth = stage(matrix.groupBy("token").agg(F.count(F.lit(1)).alias("groups")).where("groups > 1").select("token", (F.col("groups") > heavy).alias("wide")), "breadth")
     crossing = stage(grouped.join(breadth, "token"), "crossing")
-    weight = crossing.groupBy("node", "n").agg(F.count_if("wide").alias("heavies")).where("heavies > 0").select("node", "heavies", (F.col("heavies") >= least).alias("hot"))
-    marked = stage(crossing.join(weight, "node", "left").fillna({"heavies": 0, "hot": False}).where("hot or not wide"), "marked")
+    bar = least if last else F.ceil(least * HOT)
+    weight = crossing.groupBy("node", "n").agg(F.count_if("wide").alias("heavies")).where("heavies > 0").select("node", "heavies", (F.col("heavies") >= bar).alias("hot"))
+    marked = stage(crossing.join(weight, "node", "left").fillna({"heavies": 0, "hot": False}).where("hot or not wide" if last else "not wide"), "marked")
     union = marked.groupBy("token", "g").agg(F.min("n").alias("small"), F.max("n").alias("large")).withColumnRenamed("g", "target")
     fits = (F.col("n") * 100 >= F.col("small") * percent) & (F.col("large") * 100 >= F.col("n") * percent)
-    bound = marked.join(union, "token").where((F.col("g") != F.col("target")) & fits).groupBy("node", "n", "target", "heavies", "hot").agg(F.count(F.lit(1)).alias("k"))
+    asking = marked if last else marked.where("not hot")
+    bound = asking.join(union, "token").where((F.col("g") != F.col("target")) & fits).groupBy("node", "n", "target", "heavies", "hot").agg(F.count(F.lit(1)).alias("k"))
     enough = F.when(F.col("hot"), F.col("k") >= least).otherwise(F.col("k") + F.col("heavies") >= least)
     crosses = stage(bound.where(enough).select("node", F.col("target").alias("g")), "crosses")
 
-    # sets of all nodes that meet another
     members = grouped.select("node", "g").distinct()
     sizes = members.groupBy("g").agg(F.count(F.lit(1)).alias("size"))
     opened = crosses.select("g").distinct().withColumn("opened", F.lit(True))
     members = stage(members.join(sizes, "g").join(opened, "g", "left").where("size > 1 or opened"), "members")
-    wanted = stage(members.select("node").union(crosses.select("node")).distinct(), "wanted")
-    reps = stage(nodes.groupBy("node").agg(F.min("id").alias("id")).join(wanted, "node").where("id is not null"), "reps")
-    nulls = nodes.where("id is null").select("node").distinct().join(wanted, "node", "left_semi")
-    sets = stage(_fetched(texts, reps, nulls, words), "sets")
+    return members, crosses, weight.where("hot").select("node")
+
 
-    # inside groups: blocks of bounded size, which all meet the group's pivots
+def _links(members: DataFrame, crosses: DataFrame, sets: DataFrame, percent: int, block: int, pivots: int) -> DataFrame:
+    """(a, b): a spanning forest of the links inside groups and between nodes and the groups they open."""
     spread = F.ceil(F.col("size") / block).cast("int")
     placed = members.withColumn("i", F.pmod(F.xxhash64("node"), spread.cast("long")).cast("int"))
+    # inside: blocks of bounded size, which all meet the group's pivots
     inner = placed.where("size > 1").select("g", "i", F.lit(0).alias("j"), "node", F.lit(0).alias("role"))
     large = members.where(F.col("size") > block)
-    oversize = large.groupBy("g", "size").agg(F.expr(f"slice(array_sort(collect_set(case when pmod(xxhash64(node, 1), size) < {4 * pivots} then node end)), 1, {pivots})").alias("first"))
-    common = oversize.select("g", F.explode("first").alias("node"), spread.alias("blocks")).select("g", F.explode(F.expr("sequence(0, blocks - 1)")).alias("i"), F.lit(0).alias("j"), "node", F.lit(2).alias("role"))
-    within = stage(_open(inner.unionByName(common).dropDuplicates(["g", "i", "node"]).join(sets, "node"), percent), "within")
+    oversize = not large.isEmpty()
+    if oversize:
+        picked = large.groupBy("g", "size").agg(F.expr(f"slice(array_sort(collect_set(case when pmod(xxhash64(node, 1), size) < {4 * pivots} then node end)), 1, {pivots})").alias("first"))
+        common = picked.select("g", F.explode("first").alias("node"), spread.alias("blocks")).select("g", F.explode(F.expr("sequence(0, blocks - 1)")).alias("i"), F.lit(0).alias("j"), "node", F.lit(2).alias("role"))
+        inner = inner.unionByName(common).dropDuplicates(["g", "i", "node"])
+    within = stage(_open(inner.join(sets, "node"), percent), "within")
 
     # across: nodes that qualify for another group, and in oversize groups what lies outside the largest component
-    if not large.isEmpty():
+    if oversize:
         labels = components(within)
         parts = large.select("node", "g").join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
         mass = parts.groupBy("g", "label").agg(F.count(F.lit(1)).alias("m"))
         main = mass.groupBy("g").agg(F.max(F.struct("m", "label")).alias("best")).select("g", F.col("best.label").alias("main"))
         crosses = stage(crosses.union(parts.join(main, "g").where("label <> main").select("node", "g")), "crosses")
-    targets = placed.join(opened, "g", "left_semi") if large.isEmpty() else placed.join(crosses.select("g").distinct(), "g", "left_semi")
     asking = crosses.groupBy("g").agg(F.ceil(F.count(F.lit(1)) / block).cast("int").alias("parts"))
-    ask = crosses.join(asking, "g").withColumn("j", F.pmod(F.xxhash64("node"), F.col("parts").cast("long")).cast("int"))
-    ask = ask.join(placed.select("g", spread.alias("blocks")).distinct(), "g").select("g", F.explode(F.expr("sequence(0, blocks - 1)")).alias("i"), "j", "node", F.lit(1).alias("role"))
-    told = targets.join(asking, "g").select("g", "i", F.explode(F.expr("sequence(0, parts - 1)")).alias("j"), "node", F.lit(0).alias("role"))
-    across = _open(ask.unionByName(told).join(sets, "node"), percent)
-    return within.unionByName(across)
+    room = stage(asking.join(placed.select("g", spread.alias("blocks")).distinct(), "g"), "room")
+    ask = crosses.join(room, "g").withColumn("j", F.pmod(F.xxhash64("node"), F.col("parts").cast("long")).cast("int"))
+    ask = ask.select("g", F.explode(F.expr("sequence(0, blocks - 1)")).alias("i"), "j", "node", F.lit(1).alias("role"))
+    told = placed.join(room, "g").select("g", "i", F.explode(F.expr("sequence(0, parts - 1)")).alias("j"), "node", F.lit(0).alias("role"))
+    return within.unionByName(_open(ask.unionByName(told).join(sets, "node"), percent))
+
+
+def _whole(sets: DataFrame) -> DataFrame:
+    """(token, node, n) of whole sets."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for b in batches:
+            sizes = np.array([len(x) // 8 for x in b.column(1).to_pylist()], np.int64)
+            tokens = np.frombuffer(b"".join(b.column(1).to_pylist()), np.int64)
+            owner = np.repeat(np.arange(len(sizes)), sizes)
+            yield pa.RecordBatch.from_arrays([pa.array(tokens), b.column(0).take(pa.array(owner)), pa.array(sizes[owner].astype(np.int32))], names=["token", "node", "n"])
+
+    return sets.mapInArrow(run, "token long, node long, n int")
+
+
+def linked_nodes(texts: DataFrame, nodes: DataFrame, words: int, percent: int, heavy: int = HEAVY, block: int = BLOCK, pivots: int = PIVOTS) -> DataFrame:
+    """(a, b): links that connect all nodes as all links would. `nodes` has id, n, node of every row."""
+
+    def fetch(wanted: DataFrame) -> DataFrame:
+        reps = stage(nodes.groupBy("node").agg(F.min("id").alias("id")).join(wanted, "node"), "reps")
+        return stage(_fetched(texts, reps.where("id is not null"), reps.where("id is null").select("node"), words), "sets")
+
+    members, crosses, hot = _level(_shared(_shown(texts, words, percent)), percent, SLACK, heavy, last=False)
+    wanted = stage(members.select("node").union(crosses.select("node")).distinct(), "wanted")
+    links = _links(members, crosses, fetch(wanted), percent, block, pivots)
+    hot = stage(hot, "hot")
+    if not hot.isEmpty():
+        sets = fetch(hot)
+        members, crosses, _ = _level(_shared(_whole(sets)), percent, percent / 100, heavy, last=True)
+        links = links.unionByName(_links(members, crosses, sets, percent, block, pivots))
+    return links
 
 
 def _fetched(texts: DataFrame, reps: DataFrame, nulls: DataFrame, words: int) -> DataFrame:
