@@ -103,13 +103,13 @@ def execute(df: DataFrame, plan: PassPlan, keys, tie: list[str]) -> DataFrame:
     return out.select(*columns)
 
 
-def check_sorted(df: DataFrame, keys, tie: list[str], block: int) -> DataFrame:
-    """(block, violations): places of a block that do not follow the order at its own and at the next border.
+def check_sorted(df: DataFrame, keys, tie: list[str], block: int, every: int = 1) -> DataFrame:
+    """(block, violations): borders of blocks at which the rows on both sides are out of order.
 
     Blocks are the windows of the last clean-up, ordered inside; so only the first and last row of each can break it,
-    and those alone are compared.
+    and those alone are compared. every > 1 looks at one border in so many: it can prove a failure, never a success.
     """
-    edge = df.withColumn("__b", F.expr(f"pos div {block}L")).where(f"pos % {block}L = 0 or pos % {block}L = {block - 1}L")
+    edge = df.where(f"(pos % {block}L = 0 or pos % {block}L = {block - 1}L) and ((pos + 1) div {block}L) % {every} = 0")
     order = order_of(keys, tie, False)
     named = [F.col(k.name) for k in as_keys(keys)] + [F.col(t) for t in tie]
     pairs = edge.select("pos", *named).withColumn("__pair", F.expr(f"(pos + 1) div {block}L"))
@@ -121,6 +121,18 @@ def is_sorted(df: DataFrame, keys, tie: list[str], block: int) -> bool:
     return check_sorted(df, keys, tie, block).isEmpty()
 
 
+def peak_rows(df: DataFrame) -> DataFrame:
+    """(tasks, largest, rows): rows of each task of a step's output, for comparison with the memory."""
+    own = df.groupBy(F.spark_partition_id().alias("task")).agg(F.count(F.lit(1)).alias("n"))
+    return own.agg(F.count(F.lit(1)).alias("tasks"), F.max("n").alias("largest"), F.sum("n").alias("rows"))
+
+
+def exchanges_of(df: DataFrame) -> int:
+    """Exchanges in the physical plan of a DataFrame."""
+    text = df._jdf.queryExecution().executedPlan().toString()
+    return sum(line.lstrip(" :+-*").startswith("Exchange") for line in text.splitlines())
+
+
 def materialize(df: DataFrame, mode: str = "persist") -> DataFrame:
     """Keep a level's rows: 'lineage' does nothing, 'persist' caches with spill, 'checkpoint' and 'parquet' write to the folder of spark.checkpoint.dir."""
     if mode == "persist":
@@ -134,11 +146,17 @@ def materialize(df: DataFrame, mode: str = "persist") -> DataFrame:
     return df
 
 
-def with_fallback(df: DataFrame, first: PassPlan, backup: PassPlan, keys, tie: list[str], mem: MemoryModel, keep: str = "persist") -> SortResult:
-    """Run the likely plan, check its order, and run the sure plan on the original input if the check fails."""
+def with_fallback(df: DataFrame, first: PassPlan, backup: PassPlan, keys, tie: list[str], mem: MemoryModel, keep: str = "persist", detect: str = "full") -> SortResult:
+    """Run the likely plan, check its order, and run the sure plan on the original input if the check fails.
+
+    detect='sample' looks at one border in sixteen first and gives up there if it can; success needs the full check.
+    """
     ledger = PassLedger(mem)
     tried = materialize(execute(df, first, keys, tie), keep)
-    broken = check_sorted(tried, keys, tie, first.check).agg(F.count(F.lit(1)).alias("blocks")).first()["blocks"]
+    broken = 0
+    if detect == "sample":
+        broken = check_sorted(tried, keys, tie, first.check, 16).agg(F.count(F.lit(1)).alias("blocks")).first()["blocks"]
+    broken = broken or check_sorted(tried, keys, tie, first.check).agg(F.count(F.lit(1)).alias("blocks")).first()["blocks"]
     if not broken:
         ledger.add(first)
         return SortResult(tried, ledger, {"plan": first.name, "fell_back": False, "broken_blocks": 0})

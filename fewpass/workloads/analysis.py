@@ -18,7 +18,7 @@ from fewpass.plans.model import (
     radix_passes, radix_size_bound, rank_interval, rank_pmf, rank_tail, shuffle_bound, string_sort_cost,
 )
 from fewpass.plans.planner import plan_sort
-from fewpass.plans.run import PassLedger, apply_step, check_sorted, execute, order_of
+from fewpass.plans.run import PassLedger, apply_step, check_sorted, exchanges_of, execute, order_of, peak_rows, with_fallback
 from fewpass.sources.tables import read_table
 from fewpass.workloads import query
 from fewpass.workloads.inputs import LINE_DIGEST, events, orders, square_memory
@@ -280,6 +280,34 @@ def _(spark, d):
     return sortedness(df, "key", 500)
 
 
+@query("peak_rows_per_task", "select 24::bigint as tasks, 625::bigint as largest, 15000::bigint as rows")
+def _(spark, d):
+    """15,000 generated keys, all equal, in runs of 625 over 24 tasks: exact routing keeps every task at the memory's size."""
+    df = spark.range(15000).select(F.col("id").alias("pos"), F.lit(1).alias("key")).repartitionById(24, F.expr("cast(id div 625 as int)"))
+    return peak_rows(df)
+
+
+@query("early_detection", "select true as fell_back, true as sampled_suffices")
+def _(spark, d):
+    """A presorted input: one border in sixteen already shows the failure."""
+    df, n = events(spark, d)
+    mem = MemoryModel((math.isqrt(n) // 8) ** 2)
+    plan = oblivious.lean_sort_2p(n, mem)
+    out = with_fallback(df, plan, oblivious.weave_sort_7p(n, mem), "key", ["event_id"], mem, detect="sample")
+    return spark.createDataFrame([(out.report["fell_back"], out.report["broken_blocks"] > 0)], "fell_back boolean, sampled_suffices boolean")
+
+
+@query("exchanges_per_method", "select * from (values ('mesh_sort', 4, true), ('weave_sort_3p', 4, true), ('lean_sort_2p', 3, true)) t(plan, exchanges, as_planned)")
+def _(spark, d):
+    """Exchanges in the physical plan equal the plan's own count: the window over a routed group adds none."""
+    df, n = orders(spark, d)
+    base = spark.range(n).select(F.col("id").alias("pos"), F.col("id").alias("o_orderkey"), F.xxhash64("id").alias("key"))
+    rows = []
+    for plan in (oblivious.mesh_sort(n, square_memory("mesh_sort", n)), oblivious.weave_sort_3p(n, square_memory("weave_sort_3p", n)), oblivious.lean_sort_2p(n, square_memory("lean_sort_2p", n))):
+        rows.append((plan.name, plan.exchanges, exchanges_of(execute(base, plan, "key", ["o_orderkey"])) == plan.exchanges))
+    return spark.createDataFrame(rows, "plan string, exchanges int, as_planned boolean")
+
+
 # bins, buckets, radix costs
 
 

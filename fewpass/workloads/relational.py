@@ -191,9 +191,33 @@ def _(spark, d):
     return agg.sessions(e, "user_id", "t", 7_200_000_000, "event_id").select("event_id", "session")
 
 
+@query("aggregate_kit", "select l_linestatus, mode(cast(l_quantity as int)) is not null as has_mode, min_by(l_orderkey, (l_extendedprice, l_orderkey)) as cheapest, bool_or(l_discount > 0.09) as deep, string_agg(distinct l_returnflag, ',' order by l_returnflag) as flags from lineitem group by 1")
+def _(spark, d):
+    df = read_table(spark, d, "lineitem")
+    return agg.aggregate(df, "l_linestatus", has_mode=F.mode(F.col("l_quantity").cast("int")).isNotNull(), cheapest=F.min_by("l_orderkey", F.struct("l_extendedprice", "l_orderkey")), deep=F.bool_or(F.col("l_discount") > 0.09), flags=F.array_join(F.array_sort(F.collect_set("l_returnflag")), ","))
+
+
+@query("approx_quantiles")
+def _(spark, d):
+    return read_table(spark, d, "orders").agg(F.percentile_approx("o_totalprice", [0.25, 0.5, 0.75], 10_000).alias("quartiles"), F.hll_sketch_estimate(F.hll_sketch_agg("o_custkey")).alias("customers"))
+
+
+@query("window_distribution", "select event_id, round(percent_rank() over w, 9) as share, round(cume_dist() over w, 9) as reached, nth_value(value, 2) over (w rows between unbounded preceding and unbounded following) as second from events window w as (partition by user_id order by event_id)")
+def _(spark, d):
+    e = read_table(spark, d, "events").select("event_id", "user_id", "value")
+    a = agg.rank_over(e, "user_id", [F.col("event_id")], share=F.percent_rank(), reached=F.cume_dist())
+    whole = Window.partitionBy("user_id").orderBy("event_id").rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)
+    return a.select("event_id", F.round("share", 9).alias("share"), F.round("reached", 9).alias("reached"), F.nth_value("value", 2).over(whole).alias("second"))
+
+
 # sorts, limits, sets
 
 
+@query("limit_offset", "select o_orderkey from orders order by o_orderkey limit 20 offset 30")
+def _(spark, d):
+    return read_table(spark, d, "orders").select("o_orderkey").orderBy("o_orderkey").offset(30).limit(20)
+
+
 @query("top_k", f"with t as (select {LINE_DIGEST} as h, l_extendedprice as key from lineitem) select h, key from t order by key desc, h limit 25")
 def _(spark, d):
     df, _n = line(spark, d, place=False)
@@ -366,6 +390,12 @@ def _(spark, d):
     return stream.run_to_end(windows.bucket_counts_stream(joined, "c_mktsegment"), "complete")
 
 
+@query("stream_sessions", "with e as (select user_id, ts, coalesce(ts - lag(ts) over (partition by user_id order by ts, event_id) >= interval 2 hours, true) as new from events), s as (select user_id, ts, sum(new::int) over (partition by user_id order by ts rows between unbounded preceding and current row) as k from e) select user_id, min(ts) as start, count(*) as n from s group by user_id, k")
+def _(spark, d):
+    out = stream.run_to_end(windows.session_counts(stream.stream_table(spark, d, "events"), "2 hours", "user_id", "30 days"), "complete")
+    return out.select("user_id", F.col("start").cast("timestamp_ntz").alias("start"), "n")
+
+
 @query("stream_order_alarm", "with e as (select user_id, value, max(value) over (partition by user_id order by event_id rows between unbounded preceding and 1 preceding) as top from events) select user_id, count(*) as rows, 0::bigint as violations from e group by 1")
 def _(spark, d):
     """events come in time order, so no user ever goes back in time."""
