@@ -2,15 +2,19 @@
 
 from __future__ import annotations
 
+import ctypes
+import gc
 import tempfile
 import uuid
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Rows that a worker turns into Python objects at once.
+SLICE_ROWS = 1024
 #: Bytes of text that a worker turns into wide arrays at once.
 CHUNK_BYTES = 1 << 20
 
@@ -77,3 +81,25 @@ def chunks(offsets: np.ndarray, most: int = CHUNK_BYTES) -> Iterator[tuple[int,
 def strings(column) -> list[str]:
     """Python strings of a text column; null counts as empty."""
     return [x or "" for x in column.to_pylist()]
+
+
+def light(run: Callable) -> Callable:
+    """Wrap a mapInArrow function: it gets short batches, and what it has freed goes back to the system when it ends.
+
+    Workers are reused, so what one keeps would lie beside every later stage's memory.
+    """
+
+    def wrapped(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        yield from run(b.slice(at, SLICE_ROWS) for b in batches for at in range(0, max(1, b.num_rows), SLICE_ROWS))
+        rest()
+
+    return wrapped
+
+
+def rest() -> None:
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    try:
+        ctypes.CDLL("libc.so.6").malloc_trim(0)
+    except (OSError, AttributeError):  # another C library has nothing to trim
+        pass

@@ -22,6 +22,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from fewpass.llm.common import light
+
 WINDOW = 13
 #: Bytes of benchmark text that one automaton takes; a larger benchmark is dealt over several scans.
 AUTOMATON_BYTES = 32 << 20
@@ -118,7 +120,7 @@ def _scan(docs: DataFrame, items: list, id_col: str, text_col: str, window: int)
             )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, {RESULT}")
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(light(run), f"id {kind}, {RESULT}")
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = WINDOW, most_bytes: int = AUTOMATON_BYTES) -> DataFrame:
@@ -176,7 +178,7 @@ def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_
             keep = [not (h > 0 and 20 * h >= n) for n, h, _, _ in map(matcher.scan, b.column(at).to_pylist())]
             yield b.filter(pa.array(keep, pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return docs.mapInArrow(light(run), docs.schema)
 
 
 def digest(names: list[str]) -> str:

@@ -32,7 +32,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fewpass.llm.common import CHUNK_BYTES, chunks, small_side, stage, text_bytes
+from fewpass.llm.common import CHUNK_BYTES, SLICE_ROWS, chunks, light, rest, small_side, stage, text_bytes
 from fewpass.llm.components import components
 from fewpass.llm.shingles import set_keys, shingle_sets
 
@@ -70,7 +70,7 @@ def _nodes(texts: DataFrame, words: int) -> DataFrame:
                 node, check = set_keys(hashes, offsets)
                 yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(node)), pa.array(np.diff(offsets)), pa.array(node), pa.array(check)], names=["id", "n", "node", "check"])
 
-    return texts.mapInArrow(run, f"id {kind}, n long, node long, check long")
+    return texts.mapInArrow(light(run), f"id {kind}, n long, node long, check long")
 
 
 def _shown(texts: DataFrame, words: int, percent: int) -> DataFrame:
@@ -94,7 +94,7 @@ def _shown(texts: DataFrame, words: int, percent: int) -> DataFrame:
                 keep = np.arange(len(hashes)) - offsets[owner] < shown[owner]
                 yield pa.RecordBatch.from_arrays([pa.array(hashes[keep].view(np.int64)), pa.array(node[owner[keep]]), pa.array(n[owner[keep]].astype(np.int32))], names=["token", "node", "n"])
 
-    return texts.mapInArrow(run, "token long, node long, n int")
+    return texts.mapInArrow(light(run), "token long, node long, n int")
 
 
 def _forest(a: list[np.ndarray], b: list[np.ndarray], nodes_a: np.ndarray, nodes_b: np.ndarray, percent: int) -> list[tuple[int, int]]:
@@ -141,6 +141,9 @@ def _open(work: DataFrame, percent: int) -> DataFrame:
         queries = np.flatnonzero(role == 1)
         pick = lambda at: [sets[i] for i in at]
         found = _forest(pick(queries), pick(members), nodes[queries], nodes[members], percent) if len(queries) else _forest(pick(members), pick(members), nodes[members], nodes[members], percent)
+        if len(pdf) > SLICE_ROWS:
+            del sets
+            rest()
         return pd.DataFrame(found, columns=["a", "b"], dtype="int64")
 
     return work.groupBy("g", "i", "j").applyInPandas(run, "a long, b long")
@@ -218,7 +221,7 @@ def _whole(sets: DataFrame) -> DataFrame:
             owner = np.repeat(np.arange(len(sizes)), sizes)
             yield pa.RecordBatch.from_arrays([pa.array(tokens), b.column(0).take(pa.array(owner)), pa.array(sizes[owner].astype(np.int32))], names=["token", "node", "n"])
 
-    return sets.mapInArrow(run, "token long, node long, n int")
+    return sets.mapInArrow(light(run), "token long, node long, n int")
 
 
 def linked_nodes(texts: DataFrame, nodes: DataFrame, words: int, percent: int, heavy: int = HEAVY, block: int = BLOCK, pivots: int = PIVOTS) -> DataFrame:
@@ -251,9 +254,9 @@ def _fetched(texts: DataFrame, reps: DataFrame, nulls: DataFrame, words: int) ->
                 yield pa.RecordBatch.from_arrays([pa.array(node[good]), pa.array([hashes[offsets[k] : offsets[k + 1]].tobytes() for k in good], pa.binary())], names=["node", "shingles"])
 
     rows = texts.join(small_side(reps.withColumnRenamed("node", "want"), reps.count()), "id").select("id", "text", "want")
-    own = rows.mapInArrow(run, "node long, shingles binary")
+    own = rows.mapInArrow(light(run), "node long, shingles binary")
     if not nulls.isEmpty():
-        loose = texts.where("id is null").select("id", "text", F.lit(None).cast("long").alias("want")).mapInArrow(run, "node long, shingles binary")
+        loose = texts.where("id is null").select("id", "text", F.lit(None).cast("long").alias("want")).mapInArrow(light(run), "node long, shingles binary")
         own = own.unionByName(loose.join(nulls, "node", "left_semi"))
     return own.dropDuplicates(["node"])
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fewpass.llm.common import chunks, text_bytes
+from fewpass.llm.common import chunks, light, text_bytes
 from fewpass.llm.tokens import RankUnits
 
 # The base patterns, their least lengths and their order.
@@ -106,5 +106,5 @@ def scan(docs: DataFrame, vocabulary: str, id_col: str = "doc_id", text_col: str
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, pa.int64()) for c in columns[:3]), *(pa.array(c, pa.string()) for c in columns[3:])], names=["id", "n_assign", "n_access", "n_hex", "base_sha256", "spans"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    out = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
+    out = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(light(run), f"id {kind}, n_assign long, n_access long, n_hex long, base_sha256 string, spans string")
     return out.withColumnRenamed("id", id_col)

@@ -22,7 +22,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from fewpass.llm.common import small_side, stage
+from fewpass.llm.common import light, small_side, stage
 
 MIN_DOCS, DEPTH = 10, 4
 #: A token is constant at its place if it makes up this share of its leaf; a template has at least this share of constants.
@@ -61,7 +61,7 @@ def _lines(keyed: DataFrame, depth: int, whole: bool) -> DataFrame:
             else:
                 yield pa.RecordBatch.from_arrays([pa.array(leaves, pa.int64())], names=["leaf"])
 
-    return keyed.mapInArrow(run, f"id {kind}, th long, line int, leaf long, tokens string" if whole else "leaf long")
+    return keyed.mapInArrow(light(run), f"id {kind}, th long, line int, leaf long, tokens string" if whole else "leaf long")
 
 
 def _same(a: str, b: str) -> Column:

@@ -25,6 +25,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from fewpass.llm.common import light
+
 # Characters that look like Latin letters, and digits and signs used in their place.
 HOMOGLYPHS = dict(zip("авекмнорстухѕіјԁɡһьαβεικνορτυχΙΚΝΟΡΤΥΧıаеорсух", "abekmhopctyxsijdghbabeiknoptuxiknoptyxiaeopcyx", strict=True))
 DIGITS = {"0": "o", "1": "i", "3": "e", "4": "a", "5": "s", "7": "t", "8": "b", "9": "g", "@": "a", "$": "s"}
@@ -119,7 +121,7 @@ def _counted(docs: DataFrame, each, column: str) -> DataFrame:
         keys = list(totals[0].keys() | totals[1].keys())
         yield pa.RecordBatch.from_arrays([pa.array(keys, pa.string()), pa.array([totals[0][k] for k in keys], pa.int64()), pa.array([totals[1][k] for k in keys], pa.int64())], names=[column, "toxic", "clean"])
 
-    return docs.select("text", "toxic").mapInArrow(run, f"{column} string, toxic long, clean long").groupBy(column).agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
+    return docs.select("text", "toxic").mapInArrow(light(run), f"{column} string, toxic long, clean long").groupBy(column).agg(F.sum("toxic").alias("toxic"), F.sum("clean").alias("clean"))
 
 
 def _logistic(cells: list[tuple[float, float, int, int]]) -> tuple[float, float, float]:
@@ -194,5 +196,5 @@ def score(docs: DataFrame, lexicon: Lexicon, id_col: str = "doc_id", text_col: s
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.bool_()), pa.array(scores, pa.float64()), pa.array([int(s >= 0.5) for s in scores], pa.int32())], names=["id", "held_out", "score", "predicted"])
 
     kind = docs.schema[id_col].dataType.simpleString()
-    out = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(run, f"id {kind}, held_out boolean, score double, predicted int")
+    out = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(light(run), f"id {kind}, held_out boolean, score double, predicted int")
     return out.withColumnRenamed("id", id_col)
