@@ -94,14 +94,14 @@ def per_document(planned: DataFrame, id_col: str = "doc_id") -> DataFrame:
 
 def curriculum(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source_col: str = "source", **options) -> DataFrame:
     """The mix itself: every copy of every document taken, all columns kept, with `mix_copy` and `mix_due`, range-sorted by time."""
-    planned = plan(docs, id_col, text_col, source_col, **options).where("copies > 0").select("id", "source", "size", "copies", "start", "target", "source_size", "tilt")
-    keyed = docs.withColumn("__size", word_count(F.col(text_col)))
-    match = keyed[id_col].eqNullSafe(planned["id"]) & keyed[source_col].eqNullSafe(planned["source"]) & (keyed["__size"] == planned["size"])
-    each = keyed.join(planned.hint("shuffle_hash"), match).withColumn("mix_copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("copies") - 1)))
-    share = F.least(F.lit(1.0), (F.col("mix_copy") * F.col("source_size") + F.col("start")) / F.greatest("target", F.lit(1.0)))
-    each = each.withColumn("mix_due", due(share, F.col("tilt")))
-    kept = [docs[c] for c in docs.columns if c not in ("mix_copy", "mix_due")]
-    return each.select(*kept, "mix_copy", "mix_due").sort("mix_due", id_col, "mix_copy")
+    planned = plan(docs, id_col, text_col, source_col, **options).where("copies > 0")
+    planned = planned.select(*[F.col(c).alias(f"__{c}") for c in ("id", "source", "size", "copies", "start", "target", "source_size", "tilt")])  # docs may have such names too
+    keyed = docs.select(*[docs[c] for c in docs.columns if c not in ("mix_copy", "mix_due")], word_count(docs[text_col]).alias("__words"))
+    match = keyed[id_col].eqNullSafe(planned["__id"]) & keyed[source_col].eqNullSafe(planned["__source"]) & (keyed["__words"] == planned["__size"])
+    each = keyed.join(planned.hint("shuffle_hash"), match).withColumn("mix_copy", F.explode(F.sequence(F.lit(0).cast("long"), F.col("__copies") - 1)))
+    share = F.least(F.lit(1.0), (F.col("mix_copy") * F.col("__source_size") + F.col("__start")) / F.greatest("__target", F.lit(1.0)))
+    each = each.withColumn("mix_due", due(share, F.col("__tilt")))
+    return each.drop(*planned.columns, "__words").select(*[c for c in docs.columns if c not in ("mix_copy", "mix_due")], "mix_copy", "mix_due").sort("mix_due", id_col, "mix_copy")
 
 
 #: The same result in DuckDB, for the default weights and epochs, from a table or view `docs` (doc_id, text, source).

@@ -55,3 +55,10 @@ def test_curriculum_follows_the_schedule(spark):
     early = out[out.mix_due < 0.5].groupby("source").size() / out.groupby("source").size()
     order = sorted(early.index, key=lambda s: s.encode())
     assert early[order[0]] > 0.55 > early[order[1]] > 0.42 > early[order[2]]
+
+
+def test_curriculum_with_clashing_columns(spark):
+    df = spark.createDataFrame([(i, "w " * (i + 1), "s", 9, 9, 9, 9, 9) for i in range(4)], "doc_id long, text string, source string, size int, start int, copies int, mix_due int, target int")
+    out = mixing.curriculum(df)
+    assert out.columns == ["doc_id", "text", "source", "size", "start", "copies", "target", "mix_copy", "mix_due"]
+    assert {r.doc_id for r in out.collect()} == {0, 1, 2, 3} and {r.size for r in out.collect()} == {9}
