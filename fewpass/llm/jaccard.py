@@ -40,8 +40,9 @@ from fewpass.llm.shingles import set_keys, shingle_sets
 WORDS, PERCENT, SLACK = 4, 85, 0.15
 #: Groups beyond which a shingle is not looked up, nodes that meet in one task, and pivots of an oversize group.
 HEAVY, BLOCK, PIVOTS = 16, 4096, 64
-#: Share of `need` in heavy shingles that makes a node hot the first time.
-HOT = 0.5
+#: Share of `need` in heavy shingles that makes a node hot the first time; the second time nodes already join a hub with
+#: one part in LOOSE of `need`, since groups of texts made of the same pieces are cheaper to open than to tell apart.
+HOT, LOOSE = 0.5, 8
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
@@ -158,7 +159,7 @@ def _shared(shown: DataFrame) -> DataFrame:
 def _level(rows: DataFrame, percent: int, slack: float, heavy: int, last: bool) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Groups (node, g), the groups that a node has to open besides its own (node, g), and the hot nodes left over (node)."""
     least = need(F.col("n"), percent, slack)
-    hubs = rows.where("hub <> node").groupBy("node", "n", "hub").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") >= least)
+    hubs = rows.where("hub <> node").groupBy("node", "n", "hub").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") >= (least / LOOSE if last else least))
     group = components(hubs.select(F.col("node").alias("a"), F.col("hub").alias("b"))).withColumnRenamed("label", "g")
     grouped = stage(rows.select("token", "node", "n").join(group, "node", "left").withColumn("g", F.coalesce("g", "node")), "grouped")
 
