@@ -15,6 +15,7 @@ from pyspark.sql import functions as F
 
 from fewpass.plans.layout import places_by_bucket
 from fewpass.plans.model import MemoryModel
+from fewpass.sources.sinks import staged
 
 
 def digit(col: Column, index: int, width: int, bits: int) -> Column:
@@ -42,7 +43,9 @@ def split_buckets(df: DataFrame, key: str, mem: MemoryModel, bits: int, stop: st
     stop='measured' splits only buckets that are too large and hold more than one key; 'bound' splits all for a fixed
     number of rounds. The driver sees one row a round, and the list of too large buckets stays a table.
     """
-    width, n = _width(mem), df.count()
+    seen = df.agg(F.count(F.lit(1)).alias("n"), F.max(key).alias("top")).first()
+    width, n = _width(mem), seen["n"]
+    bits = max(1, min(bits, int(seen["top"] or 0).bit_length()))  # digits above the largest key would split nothing
     rounds = max(1, math.ceil((1 + delta) * math.log(max(n / mem.M, 1.0001)) / math.log(mem.M / mem.B) - 1e-9))
     most = -(-bits // width)
     cut = lambda depth: F.expr(f"({key} >> {max(0, bits - width * depth)}) << {max(0, bits - width * depth)}")
@@ -59,7 +62,8 @@ def split_buckets(df: DataFrame, key: str, mem: MemoryModel, bits: int, stop: st
         if stop == "bound":
             current = current.withColumn("bucket", cut(depth)).withColumn("depth", F.lit(depth))
         else:
-            over = counts.where((F.col("n") > mem.M) & F.col("open")).select("bucket", "depth", F.lit(True).alias("split"))
+            # written, so that a round's plan does not hold the rounds before twice
+            over = staged(counts.where((F.col("n") > mem.M) & F.col("open")).select("bucket", "depth", F.lit(True).alias("split")), "buckets")
             current = current.join(over, ["bucket", "depth"], "left").withColumn("bucket", F.when(F.col("split"), cut(depth)).otherwise(F.col("bucket"))).withColumn("depth", F.when(F.col("split"), F.lit(depth)).otherwise(F.col("depth"))).drop("split")
     return current.drop("depth"), RadixReport(depth, largest, buckets, equal)
 
