@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from fewpass.llm.common import stage, text_bytes
+from fewpass.llm.common import light, stage, text_bytes
 
 MATCH, GRAM, HOT, BATCH = 400, 64, 16_384, 2048
 #: Window starts that are hashed at once; longer texts are taken in pieces.
@@ -137,7 +137,7 @@ def _anchor_rows(keyed: DataFrame, match: int, gram: int) -> DataFrame:
                 rows = pa.array(t + i, pa.int64())
                 yield pa.RecordBatch.from_arrays([b.column(0).take(rows), b.column(1).take(rows), *(pa.array((x + shift).astype(np.int32)) for x in (a, first, last)), pa.array(g.view(np.int64)), pa.array(c.view(np.int64))], names=["id", "th", "a", "lo", "hi", "gram", "context"])
 
-    return keyed.mapInArrow(run, f"id {kind}, th long, a int, lo int, hi int, gram long, context long")
+    return keyed.mapInArrow(light(run), f"id {kind}, th long, a int, lo int, hi int, gram long, context long")
 
 
 class Level:
@@ -229,7 +229,8 @@ def repeated_windows(keyed: DataFrame, match: int = MATCH, gram: int = GRAM, hot
     """(id, th, s, e): runs of window starts that occur elsewhere too. `keyed` has id, th and text."""
     kind = keyed.schema["id"].dataType.simpleString()
     rows = _anchor_rows(keyed, match, gram)
-    shared = rows.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram")
+    # written first, so that a join with a hot gram can be split
+    shared = stage(rows.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram"), "grams")
     rows = stage(rows.join(shared, "gram"), "anchors")
     first = F.min(F.struct("id", "th", "lo", "hi", "a"))
     classes = stage(rows.groupBy("gram", "context").agg(F.count(F.lit(1)).alias("n"), first.alias("one")), "contexts")
@@ -257,7 +258,7 @@ def repeated_windows(keyed: DataFrame, match: int = MATCH, gram: int = GRAM, hot
                 types = (b.schema.field(0).type, pa.int64(), pa.int64(), pa.bool_(), pa.bool_(), pa.int32(), pa.int32(), pa.int32(), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["id", "th", "gram", "many", "done", "lo", "hi", "a", "raw"])
 
-    snippets = stage(texts.mapInArrow(cut, f"id {kind}, th long, gram long, many boolean, done boolean, lo int, hi int, a int, raw binary"), "rims")
+    snippets = stage(texts.mapInArrow(light(cut), f"id {kind}, th long, gram long, many boolean, done boolean, lo int, hi int, a int, raw binary"), "rims")
     return settled.unionByName(_by_arrays(snippets.where("not many"), match, gram, batch, kind)).unionByName(_by_counts(snippets.where("many"), match, kind))
 
 
@@ -286,7 +287,7 @@ def _by_arrays(snippets: DataFrame, match: int, gram: int, batch: int, kind: str
             columns = list(zip(*out, strict=True))
             yield pa.RecordBatch.from_arrays([pa.array(columns[0], types.field(0).type), pa.array(columns[1], pa.int64()), pa.array(columns[2], pa.int32()), pa.array(columns[3], pa.int32())], names=["id", "th", "s", "e"])
 
-    return snippets.select("id", "th", "gram", "done", "lo", "hi", "a", "raw").repartition("gram").mapInArrow(run, f"id {kind}, th long, s int, e int")
+    return snippets.select("id", "th", "gram", "done", "lo", "hi", "a", "raw").repartition("gram").mapInArrow(light(run), f"id {kind}, th long, s int, e int")
 
 
 def _by_counts(snippets: DataFrame, match: int, kind: str) -> DataFrame:
@@ -301,7 +302,7 @@ def _by_counts(snippets: DataFrame, match: int, kind: str) -> DataFrame:
                 rows = pa.array(np.full(len(starts), k))
                 yield pa.RecordBatch.from_arrays([b.column(0).take(rows), b.column(1).take(rows), pa.array(np.full(len(starts), done)), pa.array((starts + lo).astype(np.int32)), pa.array(one.view(np.int64)), pa.array(two.view(np.int64))], names=["id", "th", "done", "s", "h1", "h2"])
 
-    windows = snippets.select("id", "th", "gram", "done", "lo", "hi", "a", "raw").mapInArrow(run, f"id {kind}, th long, done boolean, s int, h1 long, h2 long")
+    windows = snippets.select("id", "th", "gram", "done", "lo", "hi", "a", "raw").mapInArrow(light(run), f"id {kind}, th long, done boolean, s int, h1 long, h2 long")
     twice = windows.groupBy("h1", "h2").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("h1", "h2")
     return windows.where("not done").join(twice, ["h1", "h2"]).select("id", "th", "s", F.col("s").alias("e"))
 
@@ -342,5 +343,5 @@ def remove_repeats(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
             types = (pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.list_(span), pa.binary())
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, t) for c, t in zip(columns, types, strict=True))], names=["id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept"])
 
-    out = joined.mapInArrow(run, f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<struct<start:int,stop:int>>, kept binary")
+    out = joined.mapInArrow(light(run), f"id {kind}, n_bytes long, n_removed long, n_spans long, kept_sha256 string, spans array<struct<start:int,stop:int>>, kept binary")
     return (out if with_kept else out.drop("kept")).withColumnRenamed("id", id_col)
