@@ -15,6 +15,7 @@ import hashlib
 import re
 from collections import defaultdict
 from collections.abc import Iterator
+from itertools import repeat
 
 import ahocorasick
 import numpy as np
@@ -46,16 +47,11 @@ def _letter(i: int) -> str:
     return chr(i if i < _SURROGATES[0] else i + 0x800)
 
 
-class _Alphabet(dict):
-    def __missing__(self, word):
-        return "\0"
-
-
 class Matcher:
     """The automaton of some items: (item id, text) pairs."""
 
     def __init__(self, items: list[tuple[str, str | None]], window: int = WINDOW):
-        self.alphabet = _Alphabet()
+        self.alphabet: dict[bytes, str] = {}
         self.automaton = ahocorasick.Automaton()
         owners: dict[str, set[str]] = defaultdict(set)
         for name, text in items:
@@ -79,7 +75,7 @@ class Matcher:
         words = words_of(text)
         if not words or not self.live:
             return len(words), 0, [], []
-        coded = "".join(map(self.alphabet.__getitem__, words))
+        coded = "".join(map(self.alphabet.get, words, repeat("\0")))
         marks, names = None, set()
         for end, (length, owners) in self.automaton.iter(coded):
             if marks is None:
