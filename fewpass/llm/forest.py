@@ -21,7 +21,7 @@ from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from fewpass.llm.common import stage
@@ -138,8 +138,9 @@ def nearest(vectors: DataFrame, k: int = 20, every: int = 20, id_col: str = "vec
         return vectors.sparkSession.createDataFrame([], "query_id long, rank int, vec_id long, score double")
     clean = clean.where(F.col("width") == widths["width"])
     # equal vectors are one entry; no result needs more of its ids than the k + 1 smallest
-    partial = clean.groupBy("vector", F.pmod(F.xxhash64("id"), F.lit(16)).alias("salt")).agg(F.slice(F.array_sort(F.collect_set("id")), 1, k + 1).alias("ids"))
-    entries = stage(partial.groupBy("vector").agg(F.slice(F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))), 1, k + 1).alias("ids")).withColumn("lead", F.element_at("ids", 1)), "entries")
+    first = F.row_number().over(Window.partitionBy("vector").orderBy("id"))
+    few = clean.select("vector", "id").distinct().withColumn("place", first).where(F.col("place") <= k + 1)  # cut to k + 1 in each task, before the shuffle
+    entries = stage(few.groupBy("vector").agg(F.array_sort(F.collect_list("id")).alias("ids")).withColumn("lead", F.element_at("ids", 1)), "entries")
     asked = stage(clean.where(F.pmod(F.col("id"), F.lit(every)) == 0).select(F.col("id").alias("query_id"), "vector").distinct(), "asked")
     forests, blocks = max(1, -(-entries.count() // forest)), max(1, -(-asked.count() // block))
     rows = entries.withColumn("f", F.pmod(F.xxhash64("lead"), F.lit(forests)).cast("int")).withColumn("b", F.explode(F.sequence(F.lit(0), F.lit(blocks - 1))))
