@@ -161,14 +161,15 @@ def _level(rows: DataFrame, percent: int, slack: float, heavy: int, last: bool)
     least = need(F.col("n"), percent, slack)
     hubs = rows.where("hub <> node").groupBy("node", "n", "hub").agg(F.count(F.lit(1)).alias("k")).where(F.col("k") >= (least / LOOSE if last else least))
     group = components(hubs.select(F.col("node").alias("a"), F.col("hub").alias("b"))).withColumnRenamed("label", "g")
-    grouped = stage(rows.select("token", "node", "n").join(group, "node", "left").withColumn("g", F.coalesce("g", "node")), "grouped")
+    grouped = stage(rows.select("token", "node", "n").join(small_side(group, group.count()), "node", "left").withColumn("g", F.coalesce("g", "node")), "grouped")
 
     matrix = grouped.groupBy("token", "g").agg(F.count(F.lit(1)).alias("rows"))
     breadth = stage(matrix.groupBy("token").agg(F.count(F.lit(1)).alias("groups")).where("groups > 1").select("token", (F.col("groups") > heavy).alias("wide")), "breadth")
     crossing = stage(grouped.join(breadth, "token"), "crossing")
     bar = least if last else F.ceil(least * HOT)
     weight = crossing.groupBy("node", "n").agg(F.count_if("wide").alias("heavies")).where("heavies > 0").select("node", "heavies", (F.col("heavies") >= bar).alias("hot"))
-    marked = stage(crossing.join(weight, "node", "left").fillna({"heavies": 0, "hot": False}).where("hot or not wide" if last else "not wide"), "marked")
+    weight = stage(weight, "weight")
+    marked = stage(crossing.join(small_side(weight, weight.count()), "node", "left").fillna({"heavies": 0, "hot": False}).where("hot or not wide" if last else "not wide"), "marked")
     union = marked.groupBy("token", "g").agg(F.min("n").alias("small"), F.max("n").alias("large")).withColumnRenamed("g", "target")
     fits = (F.col("n") * 100 >= F.col("small") * percent) & (F.col("large") * 100 >= F.col("n") * percent)
     asking = marked if last else marked.where("not hot")
