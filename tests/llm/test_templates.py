@@ -75,3 +75,9 @@ def test_stage_keeps_rows_and_columns(spark):
     kept = [r for r in out if "help" in r.text]
     assert {r.doc_id for r in kept} == {None} and all(r.n_chars == len(r.text) for r in out if r.doc_id is not None)
     assert t.drop_templates(df.limit(0)).count() == 0
+
+
+def test_plain_variable_in_fourth_place(spark):
+    rows = [(i, f"Report filed by {chr(97 + i)}nn for the office") for i in range(20)]
+    got = {r.doc_id: r.n_dropped for r in t.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {i: int(i > 0) for i in range(20)}
