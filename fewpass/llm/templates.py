@@ -5,9 +5,9 @@ that hold digits or an at sign read as a field. In a leaf, a place of the line i
 small a share of the leaf's lines there; what stays constant is the template. A line most of whose places would be
 fields keeps its own tokens, so unlike lines that only begin alike are not taken for one template.
 
-A template that stands in at least `min_docs` documents is boilerplate: its first occurrence (smallest id, then
-line) stays and all others are dropped. Only leaves with that many documents can hold one, so lines of other leaves
-are counted once and never moved. Shares are sums over keys, added up before every shuffle; no leaf is collected.
+A template that stands in `min_docs` documents, two by default and whatever its length, is boilerplate: its first
+occurrence (smallest id, then line) stays and all others are dropped. Only leaves with that many documents can hold
+one, so lines of other leaves are counted once and never moved. Shares are sums over keys, added up before every shuffle; no leaf is collected.
 
 Defined results: null and empty texts have one empty line; blank lines are never dropped; rows with equal id and
 text are one document; line breaks are single \\n; a document may end up empty, but stays.
@@ -24,7 +24,7 @@ from pyspark.sql import functions as F
 
 from fewpass.llm.common import light, small_side, stage
 
-MIN_DOCS, DEPTH = 10, 3
+MIN_DOCS, DEPTH = 2, 3
 #: A token is constant at its place if it makes up this share of its leaf; a template has at least this share of constants.
 SHARE, CONSTANT = 0.1, 0.6
 FIELD = "<*>"

@@ -81,3 +81,10 @@ def test_plain_variable_in_fourth_place(spark):
     rows = [(i, f"Report filed by {chr(97 + i)}nn for the office") for i in range(20)]
     got = {r.doc_id: r.n_dropped for r in t.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {i: int(i > 0) for i in range(20)}
+
+
+def test_templates_of_few_documents(spark):
+    passage = " ".join(chr(97 + i % 26) * (1 + i // 26) for i in range(60))
+    rows = [(1, f"{passage}\nown one"), (2, f"own two\n{passage}"), (3, "All rights reserved.\nYes."), (4, "All rights reserved.\nYes."), (5, "All rights reserved.")]
+    got = {r.doc_id: r.n_dropped for r in t.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {1: 0, 2: 1, 3: 0, 4: 2, 5: 1}
