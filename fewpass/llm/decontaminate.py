@@ -6,7 +6,7 @@ becomes a short string that the automaton reads once; a hit's word numbers lead
 
 Defined results: null and wordless texts have no words and no hits; an item without words has no window and is
 never hit; an item of fewer words than the window is one window; repeated rows and repeated items count as they
-stand (each row has its own result, equal item ids count once); an empty benchmark leaves all documents clean.
+stand (each row has its own result, equal item ids count once, and items without an id count as one more); an empty benchmark leaves all documents clean.
 """
 
 from __future__ import annotations
@@ -50,10 +50,10 @@ def _letter(i: int) -> str:
 class Matcher:
     """The automaton of some items: (item id, text) pairs."""
 
-    def __init__(self, items: list[tuple[str, str | None]], window: int = WINDOW):
+    def __init__(self, items: list[tuple[str | None, str | None]], window: int = WINDOW):
         self.alphabet: dict[bytes, str] = {}
         self.automaton = ahocorasick.Automaton()
-        owners: dict[str, set[str]] = defaultdict(set)
+        owners: dict[str, set[str | None]] = defaultdict(set)
         for name, text in items:
             words = words_of(text)
             for w in words:
@@ -65,7 +65,7 @@ class Matcher:
             for i in range(max(1, len(coded) - window + 1) if coded else 0):
                 owners[coded[i : i + window]].add(name)
         for pattern, names in owners.items():
-            self.automaton.add_word(pattern, (len(pattern), tuple(sorted(names))))
+            self.automaton.add_word(pattern, (len(pattern), tuple(names)))
         self.live = bool(owners)
         if self.live:
             self.automaton.make_automaton()
@@ -86,7 +86,7 @@ class Matcher:
         if marks is None:
             return len(words), 0, [], []
         hit = np.cumsum(marks[:-1]) > 0
-        return len(words), int(hit.sum()), sorted(names), _places(text, hit)
+        return len(words), int(hit.sum()), sorted(names, key=lambda x: (x is None, x or "")), _places(text, hit)
 
 
 def _places(text: str, hit: np.ndarray) -> list[tuple[int, int, int, int]]:
@@ -107,16 +107,17 @@ def _scan(docs: DataFrame, items: list, id_col: str, text_col: str, window: int)
             yield pa.RecordBatch.from_arrays(
                 [
                     b.column(0),
+                    b.column(2),
                     pa.array([x[0] for x in found], pa.int64()),
                     pa.array([x[1] for x in found], pa.int64()),
                     pa.array([x[2] for x in found], pa.list_(pa.string())),
                     pa.array([[dict(zip(_SPAN.names, run, strict=True)) for run in x[3]] for x in found], pa.list_(_SPAN)),
                 ],
-                names=["id", "n_words", "n_hit", "items", "spans"],
+                names=["id", "th", "n_words", "n_hit", "items", "spans"],
             )
 
     kind = docs.schema[id_col].dataType.simpleString()
-    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text")).mapInArrow(light(run), f"id {kind}, {RESULT}")
+    return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("th")).mapInArrow(light(run), f"id {kind}, th long, {RESULT}")
 
 
 def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = WINDOW, most_bytes: int = AUTOMATON_BYTES) -> DataFrame:
@@ -125,32 +126,45 @@ def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id",
     The benchmark's size is measured first. Up to `most_bytes` it is one automaton on every executor; beyond that
     the items are dealt by hash to as many scans as needed, and the spans of a document's scans are merged.
     """
-    tests = benchmark.select(F.col(item_col).cast("string").alias("item"), F.col(item_text).alias("text")).where("item is not null")
-    total = tests.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    found = _judged(docs, benchmark, id_col, text_col, item_col, item_text, window, most_bytes)
+    return found.drop("th").withColumnRenamed("id", id_col)
+
+
+def _tests(benchmark: DataFrame, item_col: str, item_text: str) -> tuple[DataFrame, int]:
+    """(item, text) and the bytes of all texts."""
+    tests = benchmark.select(F.col(item_col).cast("string").alias("item"), F.col(item_text).alias("text"))
+    return tests, tests.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+
+
+def _judged(docs: DataFrame, benchmark: DataFrame, id_col: str, text_col: str, item_col: str, item_text: str, window: int, most_bytes: int) -> DataFrame:
+    """One row per document: id, th (a hash of the text), the result and contaminated."""
+    tests, total = _tests(benchmark, item_col, item_text)
     parts = max(1, -(-total // most_bytes))
     found = None
     for k in range(parts):
-        own = [(r["item"], r["text"]) for r in tests.where(F.pmod(F.xxhash64("item"), F.lit(parts)) == k).collect()]
+        own = [(r["item"], r["text"]) for r in tests.where(F.pmod(F.xxhash64("item", "text"), F.lit(parts)) == k).collect()]
         one = _scan(docs, own, id_col, text_col, window)
         found = one if found is None else found.unionByName(one)
     if parts > 1:
-        found = _merged(found)
-    rule = (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words"))
-    return found.withColumn("contaminated", rule).withColumnRenamed("id", id_col)
+        found = _merged(found, parts)
+    return found.withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
 
 
-def _merged(found: DataFrame) -> DataFrame:
+def _merged(found: DataFrame, parts: int) -> DataFrame:
     """Scans of several automata: overlapping hit runs are united by word number, and their words counted anew.
 
-    Rows that repeat an id are judged as one here.
+    Rows of equal id and text have equal scans, which are taken once; each row gets its result back.
     """
-    grouped = found.groupBy("id").agg(F.max("n_words").alias("n_words"), F.array_sort(F.flatten(F.collect_list("spans"))).alias("spans"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("items")))).alias("items"))
+    united = lambda c: F.array_sort(F.array_distinct(F.flatten(F.collect_set(c)))).alias(c)
+    rows = F.sequence(F.lit(1), (F.count(F.lit(1)) / parts).cast("int")).alias("rows")
+    grouped = found.groupBy("id", "th").agg(F.max("n_words").alias("n_words"), united("spans"), united("items"), rows)
     kind = "struct<w0:int,w1:int,start:int,end:int>"
     last = "try_element_at(acc, -1)"
     wider = f"named_struct('w0', {last}.w0, 'w1', greatest({last}.w1, x.w1), 'start', {last}.start, 'end', greatest({last}.end, x.end))"
     step = f"case when size(acc) > 0 and x.w0 <= try_element_at(acc, -1).w1 then concat(slice(acc, 1, size(acc) - 1), array({wider})) else concat(acc, array(x)) end"
-    united = grouped.withColumn("spans", F.expr(f"aggregate(spans, cast(array() as array<{kind}>), (acc, x) -> {step})"))
-    return united.select("id", "n_words", F.expr("aggregate(spans, 0L, (acc, x) -> acc + x.w1 - x.w0)").alias("n_hit"), "items", "spans")
+    whole = grouped.withColumn("spans", F.expr(f"aggregate(spans, cast(array() as array<{kind}>), (acc, x) -> {step})"))
+    whole = whole.select("id", "th", "n_words", F.expr("aggregate(spans, 0L, (acc, x) -> acc + x.w1 - x.w0)").alias("n_hit"), "items", "spans", F.explode("rows").alias("row"))
+    return whole.drop("row")
 
 
 def digest_columns(found: DataFrame, id_col: str = "doc_id") -> DataFrame:
@@ -159,12 +173,12 @@ def digest_columns(found: DataFrame, id_col: str = "doc_id") -> DataFrame:
 
 
 def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, most_bytes: int = AUTOMATON_BYTES) -> DataFrame:
-    """The documents that the rule leaves, with all their columns. Map-only: the verdict is found where the row is."""
-    tests = benchmark.select(F.col("item_id").cast("string").alias("item"), F.col("text").alias("text")).where("item is not null")
-    total = tests.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    """The documents that the rule leaves, with all their columns. Map-only with one automaton; with several, verdicts meet rows by id and text."""
+    tests, total = _tests(benchmark, "item_id", "text")
     if total > most_bytes:
-        bad = contamination(docs, benchmark, id_col, text_col, window=window, most_bytes=most_bytes).where("contaminated").select(id_col).distinct()
-        return docs.join(bad, id_col, "left_anti")
+        found = _judged(docs, benchmark, id_col, text_col, "item_id", "text", window, most_bytes)
+        bad = found.where("contaminated").select(F.col("id").alias("__id"), F.col("th").alias("__th")).distinct()
+        return docs.join(bad, docs[id_col].eqNullSafe(bad["__id"]) & (F.xxhash64(docs[text_col]) == bad["__th"]), "left_anti")
     shipped = docs.sparkSession.sparkContext.broadcast([(r["item"], r["text"]) for r in tests.collect()])
     at = docs.columns.index(text_col)
 

@@ -64,3 +64,21 @@ def test_empty_tables_and_stage(spark):
     assert d.contamination(df.limit(0), none).count() == 0
     left = d.drop_contaminated(df, spark.createDataFrame([(1, "A b")], "item_id long, text string"))
     assert [r.doc_id for r in left.collect()] == [2] and left.columns == df.columns
+
+
+def test_results_do_not_depend_on_the_number_of_automata(spark):
+    docs, items = fixture()
+    hit = items[5][1]
+    docs += [(None, hit, "q"), (None, hit, "q"), (None, "x y", "q"), (7, "x y z", "q"), (7, hit, "q"), (None, "no idea", "q")]
+    items += [(None, "no idea"), (None, "alpha no")]
+    df = spark.createDataFrame(docs, "doc_id long, text string, n_words string")
+    tests = spark.createDataFrame(items, "item_id long, text string")
+    key = lambda r: (str(r[0]), *r[1:])
+    want = sorted(((i, *brute(t, [x for x in items if x[0] is not None], 5)) for i, t, _ in docs if t != "no idea"), key=key)
+    for most in (1 << 20, 150):
+        got = d.digest_columns(d.contamination(df, tests, window=5, most_bytes=most)).collect()
+        lone = [tuple(r)[1:] for r in got if r.doc_id is None and r.n_words == 2 and r.n_hit == 2]
+        assert lone == [(2, 2, 1, d.digest([]), True)]
+        assert sorted((tuple(r) for r in got if tuple(r)[1:] != lone[0]), key=key) == want
+        left = d.drop_contaminated(df, tests, window=5, most_bytes=most)
+        assert sorted((str(r.doc_id) for r in left.collect())) == sorted(str(w[0]) for w in want if not w[5])
