@@ -71,6 +71,12 @@ def _(spark, d):
     return rel.join_on(docs, labels, "doc_id", "full").select("doc_id", "lang", "toxic")
 
 
+@query("full_join_labels_whole", "select coalesce(d.doc_id, l.doc_id) as doc_id, d.lang, l.toxic from documents d full join labels l on d.doc_id = l.doc_id")
+def _(spark, d):
+    docs, labels = read_table(spark, d, "documents").select("doc_id", "lang"), read_table(spark, d, "labels")
+    return rel.join_on(docs, labels, "doc_id", "full").select("doc_id", "lang", "toxic")
+
+
 @query("semi_anti", "select c_custkey, exists (select 1 from orders where o_custkey = c_custkey) as ordered from customer")
 def _(spark, d):
     c, o = read_table(spark, d, "customer").select("c_custkey"), read_table(spark, d, "orders").select(F.col("o_custkey").alias("c_custkey"))
@@ -92,6 +98,13 @@ def _(spark, d):
     return rel.interval_join(e, s, "at", "low", "high", 3_600_000_000).select("event_id", "span")
 
 
+@query("interval_join_whole", "with e as (select event_id, epoch_us(ts) as t from events) select e.event_id, s.event_id as span from e join e s on e.t between s.t and s.t + 3600000000")
+def _(spark, d):
+    e = read_table(spark, d, "events").select("event_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
+    s = e.select(F.col("event_id").alias("span"), F.col("at").alias("low"), (F.col("at") + 3_600_000_000).alias("high"))
+    return rel.interval_join(e, s, "at", "low", "high", 3_600_000_000).select("event_id", "span")
+
+
 @query("asof_join", "with p as (select event_id, user_id, ts from events where event_type = 'purchase'), c as (select user_id, ts, value from events where event_type = 'click') select p.event_id, (select max_by(c.value, (c.ts, c.value)) from c where c.user_id = p.user_id and c.ts <= p.ts) as last_click from p")
 def _(spark, d):
     e = read_table(spark, d, "events").select("event_id", "user_id", "ts", "event_type", "value")
