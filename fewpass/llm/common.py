@@ -47,7 +47,7 @@ def stage(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def small_side(df: DataFrame, rows: int, bound: int = 1_000_000) -> DataFrame:
+def small_side(df: DataFrame, rows: int, bound: int = 100_000) -> DataFrame:
     """Mark df for broadcast when its counted rows stay under the bound; else leave the join to a shuffle."""
     return F.broadcast(df) if rows <= bound else df
 

@@ -9,40 +9,46 @@ two linked nodes share at least `need` shown shingles (a fixed share of their si
    Counting a node's shown shingles in a group's union bounds its overlap with any member from above; only groups
    that reach `need` and whose sizes fit are opened.
 3. Shingles in more than `heavy` groups (a passage in many unlike texts) are not looked up: a node with few of them
-   lowers its bound by their number. Nodes of which they make up half of `need` are hot and ask nothing here. A pair
+   lowers its bound by their number. Nodes of which they make up all of `need` are hot and ask nothing here. A pair
    with a node that is not hot is found when that one asks; pairs of hot nodes go through the same steps again among
    their own kind, with their whole sets shown, where a passage weighs less. Nodes that are hot even there look up
-   all shingles. So no link is lost, and no shingle is ever met by all that show it unless they are made of such.
+   their rarest shingles alone, so many that a partner cannot lack them all. So no link is lost, and a shingle of many
+   groups is met only by nodes that have too few rarer ones.
 4. Opening: members and queries meet in tasks of bounded size, where overlaps are counted exactly over the members'
    postings and only a spanning forest of the links is written. In a group larger than a task, blocks first meet
    common pivots; then only nodes outside the group's largest component meet the other blocks.
 
 Defined results: null, empty and wordless texts have empty sets, link with nothing and are their own component;
-component_id is the smallest id, nulls aside; rows that repeat an id are one document where a stage keeps or drops.
+component_id is the smallest id of the component, null where it has null ids alone. Where a stage keeps one document of
+a component, rows with its smallest id stay; of a component of null ids the rows of one text stay. Sets are told apart
+by 128 bits: different sets with one 64-bit node get nodes of their own. Shared shingles are counted by 64-bit hashes.
 """
 
 from __future__ import annotations
 
-import math
 from collections.abc import Iterator
 
 import numpy as np
 import pandas as pd
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from fewpass.llm.common import CHUNK_BYTES, SLICE_ROWS, chunks, light, rest, small_side, stage, text_bytes
 from fewpass.llm.components import components
 from fewpass.llm.shingles import set_keys, shingle_sets
+from fewpass.llm.suffixes import _mix
 
 #: Words in a shingle, least similarity in percent, and how much longer than needed a prefix is, as a share of the set.
 WORDS, PERCENT, SLACK = 4, 85, 0.15
 #: Groups beyond which a shingle is not looked up, nodes that meet in one task, and pivots of an oversize group.
-HEAVY, BLOCK, PIVOTS = 16, 4096, 64
-#: Share of `need` in heavy shingles that makes a node hot the first time; the second time nodes already join a hub with
-#: one part in LOOSE of `need`, since groups of texts made of the same pieces are cheaper to open than to tell apart.
-HOT, LOOSE = 0.5, 8
+HEAVY, BLOCK, PIVOTS = 16, 1024, 64
+#: The second time nodes already join a hub with one part in LOOSE of `need`, since groups of texts made of the same
+#: pieces are cheaper to open than to tell apart. Nodes hot there ask with the shingles that a partner may lack and
+#: with SPARE of these more, all of which a partner must have.
+LOOSE, SPARE = 8, 0.5
+#: Sets that may share a 64-bit node with another one; 3 * 10^10 sets have some 24 such pairs.
+CLASHES = 100_000
 
 
 def prefix_length(n: np.ndarray, percent: int) -> np.ndarray:
@@ -62,26 +68,46 @@ def _sets(batch: pa.RecordBatch, at: int, words: int) -> Iterator[tuple[int, np.
 
 
 def _nodes(texts: DataFrame, words: int) -> DataFrame:
-    """(id, n, node, check): the size of each row's set and two hashes of it."""
+    """(id, th, n, node, check): the size of each row's set and two hashes of it."""
     kind = texts.schema["id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for a, hashes, offsets in _sets(b, 1, words):
                 node, check = set_keys(hashes, offsets)
-                yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(node)), pa.array(np.diff(offsets)), pa.array(node), pa.array(check)], names=["id", "n", "node", "check"])
+                yield pa.RecordBatch.from_arrays([b.column(0).slice(a, len(node)), b.column(2).slice(a, len(node)), pa.array(np.diff(offsets)), pa.array(node), pa.array(check)], names=["id", "th", "n", "node", "check"])
 
-    return texts.mapInArrow(light(run), f"id {kind}, n long, node long, check long")
+    return texts.mapInArrow(light(run), f"id {kind}, th long, n long, node long, check long")
 
 
-def _shown(texts: DataFrame, words: int, percent: int) -> DataFrame:
+def _renamed(nodes: DataFrame) -> dict[tuple[int, int], int]:
+    """{(node, check): node of its own} for different sets that share a node; almost always empty."""
+    shared = nodes.where("n > 0").groupBy("node").agg(F.min("check").alias("low"), F.max("check").alias("high")).where("low <> high").select("node")
+    pairs = [(r["node"], r["check"]) for r in nodes.where("n > 0").join(stage(shared, "clashes"), "node").select("node", "check").distinct().limit(CLASHES + 1).collect()]
+    if len(pairs) > CLASHES:
+        raise RuntimeError("far too many sets share a 64-bit hash; change the constants of set_keys")
+    for salt in range(64) if pairs else ():
+        own = _mix(np.array([(p ^ (3 * c) ^ salt) % (1 << 64) for p, c in pairs], np.uint64)).view(np.int64).tolist()
+        if len(set(own)) == len(own) and nodes.where(F.col("node").isin(own)).isEmpty():
+            return dict(zip(pairs, own, strict=True))
+    return {}
+
+
+def _own_keys(hashes: np.ndarray, offsets: np.ndarray, renamed: dict[tuple[int, int], int]) -> np.ndarray:
+    node, check = set_keys(hashes, offsets)
+    if renamed:
+        node = np.array([renamed.get(x, x[0]) for x in zip(node.tolist(), check.tolist(), strict=True)], np.int64)
+    return node
+
+
+def _shown(texts: DataFrame, words: int, percent: int, renamed: dict[tuple[int, int], int]) -> DataFrame:
     """(token, node, n): the shown shingles of every node, once for each task."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         seen: set[int] = set()
         for b in batches:
             for _, hashes, offsets in _sets(b, 1, words):
-                node, _ = set_keys(hashes, offsets)
+                node = _own_keys(hashes, offsets, renamed)
                 n = np.diff(offsets)
                 new = np.zeros(len(n), bool)
                 for i, k in enumerate(node.tolist()):
@@ -164,18 +190,24 @@ def _level(rows: DataFrame, percent: int, slack: float, heavy: int, last: bool)
     grouped = stage(rows.select("token", "node", "n").join(small_side(group, group.count()), "node", "left").withColumn("g", F.coalesce("g", "node")), "grouped")
 
     matrix = grouped.groupBy("token", "g").agg(F.count(F.lit(1)).alias("rows"))
-    breadth = stage(matrix.groupBy("token").agg(F.count(F.lit(1)).alias("groups")).where("groups > 1").select("token", (F.col("groups") > heavy).alias("wide")), "breadth")
+    breadth = stage(matrix.groupBy("token").agg(F.count(F.lit(1)).alias("groups")).where("groups > 1").select("token", "groups", (F.col("groups") > heavy).alias("wide")), "breadth")
     crossing = stage(grouped.join(breadth, "token"), "crossing")
-    bar = least if last else F.ceil(least * HOT)
-    weight = crossing.groupBy("node", "n").agg(F.count_if("wide").alias("heavies")).where("heavies > 0").select("node", "heavies", (F.col("heavies") >= bar).alias("hot"))
-    weight = stage(weight, "weight")
-    marked = stage(crossing.join(small_side(weight, weight.count()), "node", "left").fillna({"heavies": 0, "hot": False}).where("hot or not wide" if last else "not wide"), "marked")
+    # a node of whose shown shingles fewer than `need` are in any other group has no partner outside its own
+    weight = crossing.groupBy("node", "n").agg(F.count(F.lit(1)).alias("met"), F.count_if("wide").alias("heavies")).where(F.col("met") >= least)
+    weight = stage(weight.select("node", "met", "heavies", (F.col("heavies") >= least).alias("hot")), "weight")
+    marked = stage(crossing.join(small_side(weight, weight.count()), "node").where("not wide or hot" if last else "not wide"), "marked")
     union = marked.groupBy("token", "g").agg(F.min("n").alias("small"), F.max("n").alias("large")).withColumnRenamed("g", "target")
     fits = (F.col("n") * 100 >= F.col("small") * percent) & (F.col("large") * 100 >= F.col("n") * percent)
-    asking = marked if last else marked.where("not hot")
-    bound = asking.join(union, "token").where((F.col("g") != F.col("target")) & fits).groupBy("node", "n", "target", "heavies", "hot").agg(F.count(F.lit(1)).alias("k"))
-    enough = F.when(F.col("hot"), F.col("k") >= least).otherwise(F.col("k") + F.col("heavies") >= least)
-    crosses = stage(bound.where(enough).select("node", F.col("target").alias("g")), "crosses")
+    light_ones = marked.where("not wide and not hot").withColumn("enough", least - F.col("heavies"))
+    asking = light_ones.select("token", "node", "n", "g", "enough")
+    if last:
+        # a partner lacks at most n - need shingles; those in no other group are among them and need no look-up
+        spare = F.greatest(F.lit(1), F.ceil((F.col("n") - least) * SPARE))
+        rarest = F.row_number().over(Window.partitionBy("node").orderBy("groups", "token"))
+        rare = marked.where("hot").withColumn("rank", rarest).where(F.col("rank") <= F.col("met") - least + spare)
+        asking = asking.unionByName(rare.withColumn("enough", spare).select("token", "node", "n", "g", "enough"))
+    bound = asking.join(union, "token").where((F.col("g") != F.col("target")) & fits).groupBy("node", "target", "enough").agg(F.count(F.lit(1)).alias("k"))
+    crosses = stage(bound.where("k >= enough").select("node", F.col("target").alias("g")), "crosses")
 
     members = grouped.select("node", "g").distinct()
     sizes = members.groupBy("g").agg(F.count(F.lit(1)).alias("size"))
@@ -226,32 +258,33 @@ def _whole(sets: DataFrame) -> DataFrame:
     return sets.mapInArrow(light(run), "token long, node long, n int")
 
 
-def linked_nodes(texts: DataFrame, nodes: DataFrame, words: int, percent: int, heavy: int = HEAVY, block: int = BLOCK, pivots: int = PIVOTS) -> DataFrame:
-    """(a, b): links that connect all nodes as all links would. `nodes` has id, n, node of every row."""
+def linked_nodes(texts: DataFrame, nodes: DataFrame, words: int, percent: int, heavy: int = HEAVY, block: int = BLOCK, pivots: int = PIVOTS, renamed: dict[tuple[int, int], int] | None = None) -> DataFrame:
+    """(a, b): links that connect all nodes as all links would. `nodes` has id, n, node of every row; `renamed` as _renamed gives it."""
+    renamed = renamed or {}
 
     def fetch(wanted: DataFrame) -> DataFrame:
         reps = stage(nodes.groupBy("node").agg(F.min("id").alias("id")).join(wanted, "node"), "reps")
-        return stage(_fetched(texts, reps.where("id is not null"), reps.where("id is null").select("node"), words), "sets")
+        return stage(_fetched(texts, reps.where("id is not null"), reps.where("id is null").select("node"), words, renamed), "sets")
 
-    members, crosses, hot = _level(_shared(_shown(texts, words, percent)), percent, SLACK, heavy, last=False)
+    members, crosses, hot = _level(_shared(_shown(texts, words, percent, renamed)), percent, SLACK, heavy, last=False)
     wanted = stage(members.select("node").union(crosses.select("node")).distinct(), "wanted")
     links = _links(members, crosses, fetch(wanted), percent, block, pivots)
     hot = stage(hot, "hot")
     if not hot.isEmpty():
         sets = fetch(hot)
-        members, crosses, _ = _level(_shared(_whole(sets)), percent, percent / 100, heavy, last=True)
+        members, crosses, _ = _level(_shared(_whole(sets)), percent, 1.0, heavy, last=True)
         links = links.unionByName(_links(members, crosses, sets, percent, block, pivots))
     return links
 
 
-def _fetched(texts: DataFrame, reps: DataFrame, nulls: DataFrame, words: int) -> DataFrame:
+def _fetched(texts: DataFrame, reps: DataFrame, nulls: DataFrame, words: int, renamed: dict[tuple[int, int], int]) -> DataFrame:
     """(node, shingles) of the wanted nodes: their representatives' texts are shingled again and checked against the node."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             wanted = b.column(2).to_pylist()
             for a, hashes, offsets in _sets(b, 1, words):
-                node, _ = set_keys(hashes, offsets)
+                node = _own_keys(hashes, offsets, renamed)
                 good = [k for k in range(len(node)) if wanted[a + k] is None or wanted[a + k] == node[k]]
                 yield pa.RecordBatch.from_arrays([pa.array(node[good]), pa.array([hashes[offsets[k] : offsets[k + 1]].tobytes() for k in good], pa.binary())], names=["node", "shingles"])
 
@@ -264,29 +297,32 @@ def _fetched(texts: DataFrame, reps: DataFrame, nulls: DataFrame, words: int) ->
 
 
 def similar(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, percent: int = PERCENT, heavy: int = HEAVY, block: int = BLOCK, pivots: int = PIVOTS) -> DataFrame:
-    """One row per document: id, n_shingles, node (its class of equal sets), component_id."""
-    texts = docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"))
+    """One row per document: id, n_shingles, node (its class of equal sets), component_id, text_hash, first_hash (the component's smallest)."""
+    text = F.col(text_col)
+    texts = docs.select(F.col(id_col).alias("id"), text.alias("text"), F.xxhash64(text).alias("th"))
     nodes = stage(_nodes(texts, words), "nodes")
-    classes = nodes.where("n > 0").groupBy("node").agg(F.min("id").alias("least"), F.min("check").alias("low"), F.max("check").alias("high"))
-    classes = stage(classes, "classes")
-    if not classes.where("low <> high").isEmpty():
-        raise RuntimeError("two different sets have one 64-bit hash; change the constants of set_keys")
-    labels = components(linked_nodes(texts, nodes, words, percent, heavy, block, pivots))
-    labelled = stage(labels.join(classes.select("node", "least"), "node"), "labelled")
-    lowest = labelled.groupBy("label").agg(F.min("least").alias("lowest"))
-    found = labelled.join(lowest, "label").select("node", "lowest")
-    named = classes.join(found, "node", "left").select("node", F.coalesce("lowest", "least").alias("component_id"))
+    if renamed := _renamed(nodes):
+        changed = docs.sparkSession.createDataFrame([(*k, v) for k, v in renamed.items()], "node long, check long, own long")
+        nodes = stage(nodes.join(F.broadcast(changed), ["node", "check"], "left").withColumn("node", F.coalesce("own", "node")).drop("own"), "nodes")  # at most CLASHES rows
+    classes = stage(nodes.where("n > 0").groupBy("node").agg(F.min("id").alias("least"), F.min("th").alias("first")), "classes")
+    labels = components(linked_nodes(texts, nodes, words, percent, heavy, block, pivots, renamed))
+    labelled = stage(labels.join(classes, "node"), "labelled")
+    lowest = labelled.groupBy("label").agg(F.min("least").alias("lowest"), F.min("first").alias("lowest_first"))
+    found = labelled.join(lowest, "label").select("node", "lowest", "lowest_first")
+    named = classes.join(found, "node", "left").select("node", F.coalesce("lowest", "least").alias("component_id"), F.coalesce("lowest_first", "first").alias("first"))
     out = nodes.alias("d").join(named.alias("c"), (F.col("d.node") == F.col("c.node")) & (F.col("d.n") > 0), "left")
-    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.col("d.node").alias("node"), F.when(F.col("n") > 0, F.col("c.component_id")).otherwise(F.col("id")).alias("component_id"))
+    own = F.when(F.col("n") > 0, F.col("c.component_id")).otherwise(F.col("id"))
+    return out.select(F.col("id").alias(id_col), F.col("n").alias("n_shingles"), F.col("d.node").alias("node"), own.alias("component_id"), F.col("d.th").alias("text_hash"), F.col("c.first").alias("first_hash"))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = 5, percent: int = 80) -> DataFrame:
-    """The documents without all but the smallest id of each component; all columns kept."""
-    found = similar(docs, id_col, text_col, words, percent)
-    gone = stage(found.where(F.col(id_col) != F.col("component_id")).select(F.col(id_col).alias("__gone")).distinct(), "gone")
-    return docs.join(small_side(gone, gone.count()), docs[id_col] == gone["__gone"], "left_anti")
-
+    """The documents without all but the smallest id of each component; all columns kept.
 
-def growth(n: int, percent: int = PERCENT) -> int:
-    """Shown shingles of a set of n, for reports."""
-    return int(n + (-percent * n // 100) + math.ceil(SLACK * n))
+    Rows are judged by id and text, so a row is not lost for another one with its id. Of a component of null ids alone,
+    the rows of the text with the smallest hash stay.
+    """
+    found = similar(docs, id_col, text_col, words, percent)
+    first = F.col(id_col).eqNullSafe(F.col("component_id")) & (F.col(id_col).isNotNull() | (F.col("text_hash") == F.col("first_hash")))
+    gone = stage(found.where((F.col("n_shingles") > 0) & ~first).select(F.col(id_col).alias("__gone"), F.col("text_hash").alias("__hash")).distinct(), "gone")
+    match = docs[id_col].eqNullSafe(gone["__gone"]) & (F.xxhash64(docs[text_col]) == gone["__hash"])
+    return docs.join(small_side(gone, gone.count()), match, "left_anti")

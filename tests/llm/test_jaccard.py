@@ -70,7 +70,29 @@ def test_odd_tables(spark):
     df = spark.createDataFrame([(None, text), (3, text), (3, text), (9, None)], "doc_id long, text string")
     assert sorted((str(r.doc_id), r.component_id) for r in jaccard.similar(df).collect()) == [("3", 3), ("3", 3), ("9", 9), ("None", 3)]
     assert jaccard.similar(df.limit(0)).count() == 0
-    assert sorted(str(r.doc_id) for r in jaccard.keep_one(df).collect()) == ["3", "3", "9", "None"]
+    assert sorted(str(r.doc_id) for r in jaccard.keep_one(df).collect()) == ["3", "3", "9"]  # the row without an id is a copy of document 3
+
+
+def test_sets_that_share_a_node(spark, monkeypatch):
+    whole = jaccard.set_keys
+
+    def weak(hashes, offsets):
+        node, check = whole(hashes, offsets)
+        return node & 7, check
+
+    monkeypatch.setattr(jaccard, "set_keys", weak)
+    docs = corpus(5, families=3, copies=6, loose=10)
+    got = jaccard.similar(spark.createDataFrame(docs, "doc_id long, text string")).collect()
+    assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute(docs, 4, 85)
+
+
+def test_keep_one_by_id_and_text(spark):
+    a, b, c = "a b c d e f g h", "p q r s t u v w", "one two three four five six seven"
+    rows = [(None, a), (None, a), (None, a.upper()), (1, b), (1, c), (0, c), (None, b), (None, ""), (None, None)]
+    got = jaccard.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()
+    kept = sorted((str(r.doc_id), r.text and r.text.lower()) for r in got)
+    assert ("1", b) in kept and ("0", c) in kept and ("1", c) not in kept and ("None", b) not in kept  # the row of id 1 that stands alone stays
+    assert len({r.text for r in got if r.text and r.text.lower() == a}) == 1 and ("None", "") in kept and ("None", None) in kept
 
 
 def test_long_text_in_pieces(monkeypatch):
