@@ -22,7 +22,7 @@ def recall(got, want, k):
 
 def test_recall_and_scores_on_the_table(spark):
     df = spark.read.parquet(f"{MID}/embeddings.parquet")
-    got = forest.nearest(df, forest=200, block=10).collect()
+    got = forest.nearest(df, cell=40, first=60, asks=5).collect()
     pdf = df.toPandas()
     x = np.stack(pdf.embedding.to_numpy()).astype(float)
     want = brute(pdf.vec_id.tolist(), x, 20, 20)
@@ -35,16 +35,49 @@ def test_recall_and_scores_on_the_table(spark):
         assert [o[1:] for o in own] == sorted(o[1:] for o in own) and [o[0] for o in own] == list(range(1, 21))
 
 
-def test_clustered_data_stop_early():
+def grown(x, cell, depth=8):
+    """(sphere, codes, cells) of vectors in memory."""
+    sphere = forest.Sphere(x.shape[1], "float64", float(np.sqrt((x**2).sum(axis=1).max())), forest.TREES, forest.BITS, forest.SEED)
+    codes = sphere.codes(x)
+    counts = np.array([np.bincount(codes[:, t] >> (forest.BITS - depth), minlength=1 << depth) for t in range(forest.TREES)])
+    return sphere, codes, forest.Cells(counts, forest.BITS, cell)
+
+
+def test_cells_hold_every_entry_once():
+    x = np.random.default_rng(3).standard_normal((3000, 6))
+    x[:900] = x[0]  # one hot vector, which no prefix cuts
+    _, codes, cells = grown(x, 100, depth=5)
+    rooms = np.concatenate([cells.room(codes, t, np.arange(len(x))) for t in range(forest.TREES)])
+    size = np.bincount(rooms)
+    assert size.sum() == forest.TREES * len(x) and size.max() <= 200
+    some = np.arange(0, 3000, 37)
+    for length in (0, 2, 5):
+        who, found = cells.rooms(codes[some], np.full(len(some), length))
+        for i, q in enumerate(some):
+            own = set(found[who == i].tolist())
+            same = [(codes[:, t] >> (forest.BITS - length)) == (codes[q, t] >> (forest.BITS - length)) for t in range(forest.TREES)]
+            want = {int(r) for t in range(forest.TREES) for r in rooms[t * len(x) : (t + 1) * len(x)][same[t]]}
+            assert want <= own
+    deep = cells.descend(codes[some], 50)
+    assert all(sum((codes[:, t] >> (forest.BITS - d) == codes[q, t] >> (forest.BITS - d)).sum() for t in range(forest.TREES)) >= 50 for q, d in zip(some, deep.tolist(), strict=True))
+
+
+def test_clustered_data_stop_early(spark):
     rng = np.random.default_rng(1)
     centres = rng.standard_normal((200, 32))
     x = centres[rng.integers(0, 200, 6000)] + 0.05 * rng.standard_normal((6000, 32))
     x /= np.linalg.norm(x, axis=1, keepdims=True)
-    f = forest.Forest(x)
-    found = f.search(x[:100], x, 10)
-    want = np.argsort(-(x[:100] @ x.T), axis=1)[:, :10]
-    assert np.mean([len(set(w) & set(a.tolist())) / 10 for w, a in zip(want, found, strict=True)]) > 0.95
-    assert np.mean([len(a) for a in found]) < 600
+    sphere, codes, cells = grown(x, 100)
+    x32 = x.astype(np.float32)
+    df = spark.createDataFrame([(i, v) for i, v in enumerate(x32.tolist())], "vec_id long, embedding array<float>")
+    got = forest.nearest(df, k=10, every=60, cell=100, first=64).collect()
+    want = brute(list(range(6000)), x32.astype(float), 10, 60)
+    assert recall(got, want, 10) > 0.95
+    kth = np.array([-w[-1][0] for w in want.values()])
+    queries = sphere.codes(x[::60], query=True)
+    length = np.minimum(cells.descend(queries, 64), cells.ascend(kth, forest.MISS, forest.TREES))
+    size = np.bincount(np.concatenate([cells.room(codes, t, np.arange(6000)) for t in range(forest.TREES)]))
+    assert size[cells.rooms(queries, length)[1]].sum() < 0.15 * 6000 * len(queries)
 
 
 def test_lengths_duplicates_and_bad_vectors(spark):
@@ -53,7 +86,7 @@ def test_lengths_duplicates_and_bad_vectors(spark):
     rows += [(1000 + i, [1.0] * 8, "l") for i in range(50)] + [(1000, [1.0] * 8, "l")]
     rows += [(2000, None, "l"), (2020, [0.0] * 8, "l"), (2040, [float("nan")] * 8, "l"), (2060, [None] + [1.0] * 7, "l"), (2080, [1.0], "l"), (2100, [float("inf")] * 8, "l"), (None, [1.0] * 8, "l"), (2120, [], "l")]
     df = spark.createDataFrame(rows, "vec_id long, embedding array<double>, score string")
-    got = forest.nearest(df, forest=150, block=7).collect()
+    got = forest.nearest(df, cell=30, first=60, asks=7).collect()
     good = {i: v for i, v, _ in rows if i is not None and (i < 400 or 1000 <= i < 1050)}
     want = brute(list(good), np.array(list(good.values())), 20, 20)
     assert {r.query_id for r in got} == set(want) and recall(got, want, 20) >= 0.9

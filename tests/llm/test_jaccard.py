@@ -1,6 +1,7 @@
 import random
 import re
 
+import numpy as np
 import pytest
 
 from fewpass.llm import jaccard
@@ -74,23 +75,26 @@ def test_odd_tables(spark):
 
 
 def test_sets_that_share_a_node(spark, monkeypatch):
-    whole = jaccard.set_keys
-
-    def weak(hashes, offsets):
-        node, check = whole(hashes, offsets)
-        return node & 7, check
-
-    monkeypatch.setattr(jaccard, "set_keys", weak)
+    nodes = spark.createDataFrame([(1, 7, 70), (1, 7, 70), (1, 7, 71), (1, 8, 80), (0, 9, 90), (0, 9, 91)], "n long, node long, check long")
+    found = jaccard._renamed(nodes)
+    assert set(found) == {(7, 70), (7, 71)} and len({*found.values(), 7, 8}) == 4
+    # every set gets another node, and the result is the same
     docs = corpus(5, families=3, copies=6, loose=10)
+    raw = [(t or "").encode() for _, t in docs]
+    offsets = np.concatenate(([0], np.cumsum([len(x) for x in raw])))
+    keys = jaccard.set_keys(*jaccard.shingle_sets(np.frombuffer(b"".join(raw), np.uint8), offsets, 4))
+    other = {(a, b): i for i, (a, b) in enumerate(zip(*(k.tolist() for k in keys), strict=True))}
+    monkeypatch.setattr(jaccard, "_renamed", lambda nodes: other)
     got = jaccard.similar(spark.createDataFrame(docs, "doc_id long, text string")).collect()
     assert sorted((r.doc_id, r.n_shingles, r.component_id) for r in got) == brute(docs, 4, 85)
+    assert {r.node for r in got if r.n_shingles} <= set(other.values())
 
 
 def test_keep_one_by_id_and_text(spark):
     a, b, c = "a b c d e f g h", "p q r s t u v w", "one two three four five six seven"
     rows = [(None, a), (None, a), (None, a.upper()), (1, b), (1, c), (0, c), (None, b), (None, ""), (None, None)]
     got = jaccard.keep_one(spark.createDataFrame(rows, "doc_id long, text string")).collect()
-    kept = sorted((str(r.doc_id), r.text and r.text.lower()) for r in got)
+    kept = [(str(r.doc_id), r.text and r.text.lower()) for r in got]
     assert ("1", b) in kept and ("0", c) in kept and ("1", c) not in kept and ("None", b) not in kept  # the row of id 1 that stands alone stays
     assert len({r.text for r in got if r.text and r.text.lower() == a}) == 1 and ("None", "") in kept and ("None", None) in kept
 
