@@ -29,7 +29,7 @@ select d.doc_id, len(d.ws) as n_words, coalesce(n_hit, 0) as n_hit, coalesce(n_i
 from d left join n using (doc_id) left join m using (doc_id)
 """
 
-SUFFIXES = """
+SUFFIXES = r"""
 with t as (select doc_id, hex(encode(coalesce(text, ''))) as x from documents),
 w as (select doc_id, i, md5_number(substr(x, 2 * i + 1, 800)) as h from (select doc_id, x, unnest(range(0, greatest(0, len(x) // 2 - 399))) as i from t)),
 r as (select h from w group by h having count(*) > 1),
@@ -39,7 +39,11 @@ g as (select doc_id, i, sum(fresh::int) over (partition by doc_id order by i) as
 s as (select doc_id, run, min(i) as a, max(i) + 400 as b from g group by all),
 k as (select doc_id, count(*) as n_spans, cast(sum(b - a) as bigint) as n_removed from s group by doc_id),
 f as (select doc_id, a, b, coalesce(lag(b) over (partition by doc_id order by a), 0) as before from s),
+pw as (select doc_id, regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+') as ws from documents),
+pv as (select doc_id, i, md5_number(array_to_string(ws[i:i + 50], ' ')) as h from (select doc_id, ws, unnest(range(1, greatest(1, len(ws) - 49))) as i from pw)),
+pr as (select h from pv group by h having count(*) > 1),
+pn as (select doc_id, count(distinct j) as n_passage_words from (select doc_id, unnest(range(i, i + 51)) as j from pv where h in (select h from pr)) group by doc_id),
 p as (select f.doc_id, string_agg(substr(t.x, 2 * before + 1, 2 * (a - before)), '' order by a) as head, max(b) as last from f join t using (doc_id) group by f.doc_id)
-select t.doc_id, len(t.x) // 2 as n_bytes, coalesce(n_removed, 0) as n_removed, coalesce(n_spans, 0) as n_spans, sha256(unhex(case when p.doc_id is null then t.x else p.head || substr(t.x, 2 * p.last + 1) end)) as kept_sha256
-from t left join k using (doc_id) left join p using (doc_id)
+select t.doc_id, len(t.x) // 2 as n_bytes, coalesce(n_removed, 0) as n_removed, coalesce(n_spans, 0) as n_spans, sha256(unhex(case when p.doc_id is null then t.x else p.head || substr(t.x, 2 * p.last + 1) end)) as kept_sha256, coalesce(n_passage_words, 0) as n_passage_words
+from t left join k using (doc_id) left join p using (doc_id) left join pn using (doc_id)
 """

@@ -4,12 +4,10 @@ from __future__ import annotations
 
 import numpy as np
 
-from fewpass.llm.suffixes import Rolling, _mix
+from fewpass.llm.suffixes import _SPACE, Rolling, _mix
 
 _LOWER = np.arange(256, dtype=np.uint8)
 _LOWER[65:91] += 32
-_SPACE = np.zeros(256, bool)
-_SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 _STEP = np.uint64(0xD6E8FEB86659FD93)
 #: Bytes hashed at once inside one long text.
 PIECE = 1 << 20

@@ -1,5 +1,6 @@
 import hashlib
 import random
+import re
 from collections import Counter
 
 import numpy as np
@@ -51,13 +52,33 @@ def corpus(seed, n=60):
     return texts
 
 
+def brute_passages(texts, n):
+    """Words of each text inside a run of n words that stands elsewhere too."""
+    rows = [re.findall("[^\x20\x09-\x0D]+", t or "") for t in texts]
+    seen = Counter(tuple(w[i : i + n]) for w in rows for i in range(len(w) - n + 1))
+    return [len({j for i in range(len(w) - n + 1) if seen[tuple(w[i : i + n])] > 1 for j in range(i, i + n)}) for w in rows]
+
+
+@pytest.mark.parametrize("cut", [40, 1 << 20])
+def test_words_in_pieces(monkeypatch, cut):
+    monkeypatch.setattr(suffixes, "PIECE", cut)
+    texts = ["", "one", " two  three\n", "four" * 40 + " five", "\tsix seven eight nine ten eleven twelve thirteen fourteen fifteen sixteen x" * 4]
+    raws = [t.encode() for t in texts]
+    hashes, offsets = suffixes.words(np.frombuffer(b"".join(raws), np.uint8), np.concatenate(([0], np.cumsum([len(r) for r in raws]))))
+    assert np.diff(offsets).tolist() == [len(t.split()) for t in texts]
+    alone = [suffixes.words(np.frombuffer(r, np.uint8), np.array([0, len(r)]))[0] for r in raws]
+    assert (np.concatenate(alone) == hashes).all() and len({*hashes.tolist()}) == len({w for t in texts for w in t.split()})
+
+
 @pytest.mark.parametrize(("seed", "match", "gram", "hot", "batch", "piece"), [(1, 40, 8, 10_000, 16, 1 << 20), (2, 40, 8, 3, 7, 500), (3, 24, 20, 10_000, 1000, 200), (4, 60, 1, 5, 5, 300)])
 def test_against_brute_force(spark, monkeypatch, seed, match, gram, hot, batch, piece):
     monkeypatch.setattr(suffixes, "PIECE", piece)
     texts = corpus(seed)
     df = spark.createDataFrame([(i, t, 7) for i, t in enumerate(texts)], "doc_id long, text string, n_bytes int")
-    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in suffixes.remove_repeats(df, match=match, gram=gram, hot=hot, batch=batch).collect()}
+    found = suffixes.remove_repeats(df, match=match, gram=gram, hot=hot, batch=batch, passage=9 + seed).collect()
+    got = {r.doc_id: (r.n_bytes, r.n_removed, r.n_spans, r.kept_sha256) for r in found}
     assert [got[i] for i in range(len(texts))] == brute(texts, match)
+    assert [n for _, n in sorted((r.doc_id, r.n_passage_words) for r in found)] == brute_passages(texts, 9 + seed)
     assert sum(x[1] for x in got.values()) > 0
 
 
@@ -72,7 +93,7 @@ def test_repeated_rows_null_ids_and_kept(spark):
 
 
 def test_levels_grow_geometrically():
-    family = suffixes.IndexFamily(40, 33)
+    family = suffixes.IndexFamily(33)
     for i in range(13):
-        family.add([(5, bytes([65 + i]) * 20, b"q" * 20, 0, 20, i)])
+        family.add([(5, bytes([65 + i]) * 20, b"q" * 20, 0, 20, i, 40, 1)])
     assert [None if x is None else len(x.entries) for x in family.levels] == [1, None, 4, 8]
