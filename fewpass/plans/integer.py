@@ -13,6 +13,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from fewpass.functions.keys import ordered_bits
 from fewpass.plans.layout import places_by_bucket
 from fewpass.plans.model import MemoryModel
 from fewpass.sources.sinks import staged
@@ -72,15 +73,26 @@ def msd_radix_sort(df: DataFrame, key: str, tie: list[str], mem: MemoryModel, bi
     """Places in order of (key, tie) for keys in [0, 2^bits): count prefixes, then sort each bucket where it lands."""
     columns = [c for c in df.columns if c != "pos"]
     split, report = split_buckets(df.select(*columns), key, mem, bits, stop, delta)
-    return places_by_bucket(split, "bucket", [F.col(key), *(F.col(t).asc_nulls_first() for t in tie)]).select(*columns, "pos"), report
+    order = [F.col(key), *(F.col(t).asc_nulls_first() for t in tie)]
+    return places_by_bucket(split, "bucket", order, spread=tie_spread(df, tie), same=key).select(*columns, "pos"), report
 
 
-def bucket_pass(df: DataFrame, bucket: str, mem: MemoryModel, compact: bool = True, n_buckets: str = "M/B") -> DataFrame:
+def tie_spread(df: DataFrame, tie: list[str]) -> Column | None:
+    """A whole number that orders rows as their first tie column does, for types that have one; nulls come first."""
+    kind = df.schema[tie[0]].dataType.typeName() if tie else ""
+    if kind in ("long", "integer", "short", "byte"):
+        return F.coalesce(F.col(tie[0]).cast("long"), F.lit(-(1 << 62)))
+    return ordered_bits(F.col(tie[0]), "string") if kind == "string" else None
+
+
+def bucket_pass(df: DataFrame, bucket: str, mem: MemoryModel, compact: bool = True) -> DataFrame:
     """One distribution pass over rows with a dense `pos`: adds load, slot (rank among its load's equal keys), block and disk.
 
+    Meant for keys of M/B values, so that a load fills blocks of B; any number of buckets is taken.
+
     compact adds `pos_out`, the dense place in order of (bucket, load, slot): step A of the pass.
     """
-    m, b = mem.M, mem.B if n_buckets == "M/B" else mem.B
+    m, b = mem.M, mem.B
     loaded = df.withColumn("load", F.expr(f"cast(pos div {m}L as int)"))
     slot = F.row_number().over(Window.partitionBy("load", bucket).orderBy("pos")) - 1
     out = loaded.withColumn("slot", slot.cast("long")).withColumn("block", F.expr(f"slot div {b}L"))
@@ -134,5 +146,5 @@ def lsd_radix_sort(df: DataFrame, key: str, mem: MemoryModel, bits: int) -> Data
 
 
 def distinct_key_sort(df: DataFrame, key: str, tie: list[str]) -> DataFrame:
-    """Few distinct keys: count each, prefix sums give the ranges, rows are ranked inside their own key's range."""
-    return places_by_bucket(df, key, [F.col(t).asc_nulls_first() for t in tie])
+    """Few distinct keys: count each, prefix sums give the ranges, rows are ranked inside their own key's range, in pieces where it is long."""
+    return places_by_bucket(df, key, [F.col(t).asc_nulls_first() for t in tie], spread=tie_spread(df, tie))

@@ -4,8 +4,12 @@ from __future__ import annotations
 
 import math
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
 from fewpass.plans.layout import even_run, padded_size, shuffle_place, unshuffle
 from fewpass.plans.model import MemoryModel, capacity
+from fewpass.plans.run import apply_step, order_of
 from fewpass.plans.steps import PassPlan, Step, settle_steps
 
 # columns in steps: pos (place), k (rank in the group), o (sub-sort a row belongs to), col, part, run
@@ -35,6 +39,14 @@ def mesh_sort(n: int, mem: MemoryModel, alternate: bool = True) -> PassPlan:
     return PassPlan("mesh_sort", n, size, steps)
 
 
+def explain_io(df: DataFrame, n: int, mem: MemoryModel, keys, tie: list[str]) -> DataFrame:
+    """(tile, col, rows, blocks): what the tile step of the mesh writes to every column; a full tile writes the root of M rows, one block of that size, to each."""
+    first = mesh_sort(n, mem).steps[0]
+    out = apply_step(df.withColumn("tile", F.expr(f"pos div {mem.M}L")), first, order_of(keys, tie, False))
+    rows = out.groupBy("tile", F.col("col").cast("long").alias("col")).agg(F.count(F.lit(1)).alias("rows"))
+    return rows.withColumn("blocks", F.expr(f"(rows + {mem.B - 1}) div {mem.B}"))
+
+
 def mesh_sort_lean(n: int, mem: MemoryModel, alpha: float = 1.0, c: float = 4.0, strict: bool = False) -> PassPlan:
     """The columns of a randomly placed input, then blocks of M; right on most inputs."""
     s, m = mem.square(), mem.M

@@ -133,6 +133,37 @@ def exchanges_of(df: DataFrame) -> int:
     return sum(line.lstrip(" :+-*").startswith("Exchange") for line in text.splitlines())
 
 
+#: Metrics of physical operators that observe() adds up.
+_METRICS = {"shuffleRecordsWritten": "rows_moved", "shuffleBytesWritten": "bytes_moved", "spillSize": "spilled"}
+
+
+def observe(df: DataFrame) -> dict[str, int]:
+    """Run df and read from its own plan what that took: exchanges, rows and bytes written to them, bytes spilled."""
+    run = df._jdf.queryExecution()
+    run.toRdd().count()
+    out = {"exchanges": 0, "rows_moved": 0, "bytes_moved": 0, "spilled": 0}
+    seen, todo = set(), [run.executedPlan()]
+    while todo:
+        node = todo.pop()
+        kind = node.getClass().getSimpleName()
+        if kind == "AdaptiveSparkPlanExec":
+            todo.append(node.executedPlan())
+            continue
+        if kind.endswith("QueryStageExec"):
+            todo.append(node.plan())
+            continue
+        if kind != "ReusedExchangeExec" and (key := node.id()) not in seen:
+            seen.add(key)
+            out["exchanges"] += kind == "ShuffleExchangeExec"
+            metrics = node.metrics()
+            for name, into in _METRICS.items():
+                if metrics.contains(name):
+                    out[into] += max(0, metrics.apply(name).value())
+        children = node.children()
+        todo += [children.apply(i) for i in range(children.size())]
+    return out
+
+
 def materialize(df: DataFrame, mode: str = "persist") -> DataFrame:
     """Keep a level's rows: 'lineage' does nothing, 'persist' caches with spill, 'checkpoint' and 'parquet' write to the folder of spark.checkpoint.dir."""
     if mode == "persist":

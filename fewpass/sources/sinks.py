@@ -40,9 +40,10 @@ def write_runs(df: DataFrame, path: str, by: str) -> None:
     df.repartition(by).write.mode("overwrite").partitionBy(by).parquet(path)
 
 
-def write_bucketed(df: DataFrame, table: str, cols: list[str], buckets: int) -> DataFrame:
-    """A bucketed and sorted table: later joins on the columns need no exchange."""
-    df.write.mode("overwrite").bucketBy(buckets, *cols).sortBy(*cols).saveAsTable(table)
+def write_bucketed(df: DataFrame, table: str, cols: list[str], buckets: int, path: str | None = None) -> DataFrame:
+    """A bucketed and sorted table: later joins on the columns need no exchange. `path` keeps its files outside the warehouse."""
+    writer = df.write.mode("overwrite").bucketBy(buckets, *cols).sortBy(*cols)
+    (writer.option("path", path) if path else writer).saveAsTable(table)
     return df.sparkSession.table(table)
 
 

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import math
+import time
+import uuid
 
 from pyspark.sql import functions as F
 
@@ -18,7 +20,7 @@ from fewpass.plans.model import (
     radix_passes, radix_size_bound, rank_interval, rank_pmf, rank_tail, shuffle_bound, string_sort_cost,
 )
 from fewpass.plans.planner import plan_sort
-from fewpass.plans.run import PassLedger, apply_step, check_sorted, exchanges_of, execute, order_of, peak_rows, with_fallback
+from fewpass.plans.run import PassLedger, apply_step, check_sorted, exchanges_of, execute, observe, order_of, peak_rows, with_fallback
 from fewpass.sources.tables import read_table
 from fewpass.workloads import query
 from fewpass.workloads.inputs import LINE_DIGEST, events, orders, square_memory
@@ -138,16 +140,33 @@ def _(spark, d):
     return spark.createDataFrame(rows, "r int, k long, p double")
 
 
-@query("rank_tail_holds", "select unnest([1, 30, 60, 119]) as r, true as bounded, true as sums_to_one, true as interval_covers")
+_LAW = """f as (select i, sum(ln(greatest(i, 1))) over (order by i) as lf from range(0, 121) t(i)), g as (select r, k from (select unnest([1, 30, 60, 119]) as r), range(1, 31) t(k) where k <= r and 30 - k <= 120 - r),
+law as (select r, k, exp((a.lf - b.lf - c.lf) + (e.lf - f1.lf - g1.lf) - (h.lf - i1.lf - j.lf)) as p from g join f a on a.i = r - 1 join f b on b.i = k - 1 join f c on c.i = r - k
+join f e on e.i = 120 - r join f f1 on f1.i = 30 - k join f g1 on g1.i = 120 - r - (30 - k) join f h on h.i = 119 join f i1 on i1.i = 29 join f j on j.i = 90)"""
+
+
+@query("rank_tail_gap", f"with {_LAW} select r, k, round(p / (pow(r * 30 / 120.0 / k, k) * exp(-(30 - k) * (r / 120.0 - k / 30.0))), 6) as ratio, p <= pow(r * 30 / 120.0 / k, k) * exp(-(30 - k) * (r / 120.0 - k / 30.0)) as bounded from law where k > r * 30 / 120.0 and p > 1e-12")
+def _(spark, d):
+    """The law of a rank over the closed bound as it is stated: the terms that its derivation drops make it a little too small near the mean."""
+    rows = []
+    for r in (1, 30, 60, 119):
+        for k, p in enumerate(rank_pmf(120, 30, r), 1):
+            if k <= r and 30 - k <= 120 - r and k > r * 30 / 120 and p > 1e-12:
+                bound = rank_tail(120, 30, r, k)
+                rows.append((r, k, round(p / bound, 6), p <= bound))
+    return spark.createDataFrame(rows, "r int, k long, ratio double, bounded boolean")
+
+
+@query("rank_tail_holds", f"with {_LAW}, half as (select sqrt(3 * 30 * ln(120) + 1) as h) select r, abs(sum(p) - 1) < 1e-9 as sums_to_one, coalesce(sum(p) filter (abs(k - r * 30 / 120.0) <= h), 0) >= 1 - pow(120, -2) as interval_covers from law, half group by r")
 def _(spark, d):
-    """The closed bound lies above the law up to the factor its derivation drops, the law sums to one, and the interval covers it."""
+    """The law sums to one, and the interval covers it."""
     rows = []
     for r in (1, 30, 60, 119):
         law = rank_pmf(120, 30, r)
         low, high = rank_interval(120, 30, r, 1.0)
         inside = sum(p for k, p in enumerate(law, 1) if low <= k <= high)
-        rows.append((r, all(p <= 8 * rank_tail(120, 30, r, k) for k, p in enumerate(law, 1) if k > r * 30 / 120), abs(sum(law) - 1) < 1e-9, inside >= 1 - 120**-2.0))
-    return spark.createDataFrame(rows, "r int, bounded boolean, sums_to_one boolean, interval_covers boolean")
+        rows.append((r, abs(sum(law) - 1) < 1e-9, inside >= 1 - 120**-2.0))
+    return spark.createDataFrame(rows, "r int, sums_to_one boolean, interval_covers boolean")
 
 
 _SEEDS = [1, 2, 3, 4, 5]
@@ -210,7 +229,11 @@ def _(spark, d):
     return principle.sorted_share(spark, principle.circuit("transposition", 6, layers=5), 6).withColumn("zeros", F.col("zeros").cast("int"))
 
 
-@query("zero_one_fraction", "select 6 as n, 5 as rounds, 0.933333 as alpha, 0.533333 as bound, 0.877778 as true_share, true as holds")
+_ROUNDS = _ZERO_ONE.partition(" from range(0, 64) t(i) ")[2]
+_PERMUTED = "with recursive d as (select unnest(range(0, 6)) as v), b as (select row_number() over () as i, a.v as x0, b.v as x1, c.v as x2, e.v as x3, f.v as x4, g.v as x5, 0 as r from d a, d b, d c, d e, d f, d g where len(list_distinct([a.v, b.v, c.v, e.v, f.v, g.v])) = 6 "
+
+
+@query("zero_one_fraction", f"with shares as (select min(sorted / inputs) as alpha from (select count(*) filter (x0 <= x1 and x1 <= x2 and x2 <= x3 and x3 <= x4 and x4 <= x5) as sorted, count(*) as inputs from ({_ZERO_ONE} select * from b where r = 5) group by x0 + x1 + x2 + x3 + x4 + x5)), truth as (select count(*) filter (x0 <= x1 and x1 <= x2 and x2 <= x3 and x3 <= x4 and x4 <= x5) / count(*) as true_share from ({_PERMUTED + _ROUNDS} select * from b where r = 5)) select 6 as n, 5 as rounds, cast(round(alpha, 6) as decimal(7, 6)) as alpha, cast(round(1 - 7 * (1 - alpha), 6) as decimal(7, 6)) as bound, cast(round(true_share, 6) as decimal(7, 6)) as true_share, 1 - 7 * (1 - alpha) <= true_share as holds from shares, truth")
 def _(spark, d):
     out = principle.zero_one_fraction(spark, principle.circuit("transposition", 6, layers=5), 6)
     return out.select(F.lit(6).alias("n"), F.lit(5).alias("rounds"), *[F.round(c, 6).cast("decimal(7,6)").alias(c) for c in ("alpha", "bound", "true_share")], (F.col("bound") <= F.col("true_share")).alias("holds"))
@@ -308,6 +331,37 @@ def _(spark, d):
     return spark.createDataFrame(rows, "plan string, exchanges int, as_planned boolean")
 
 
+_SIDE = "cast(ceil(pow(n, 1.0 / 3) - 1e-9) as bigint)"
+
+
+@query("observed_passes", f"with c as (select count(*) as n from events), p as (select n, {_SIDE} as s from c), z as (select n, s, (n + s * s - 1) // (s * s) * s * s as size from p) select 'mesh_sort' as plan, 4 as exchanges, 4 * size as rows_moved from z union all select 'weave_sort_3p', 4, 4 * size from z union all select 'lean_sort_2p', 3, 3 * n from z")
+def _(spark, d):
+    """Exchanges and the rows written to them, read from the metrics of the run; a settle is one pass of two exchanges."""
+    df, n = events(spark, d, "value")
+    df = df.withColumn("run", F.lit(uuid.uuid4().hex))  # so that no kept result of the session stands in for the run
+    out = []
+    for name in ("mesh_sort", "weave_sort_3p", "lean_sort_2p"):
+        mem = square_memory(name, n)
+        seen = observe(execute(df, getattr(oblivious, name)(n, mem), "key", ["event_id"]))
+        out.append((name, seen["exchanges"], seen["rows_moved"]))
+    return spark.createDataFrame(out, "plan string, exchanges int, rows_moved long")
+
+
+@query("method_costs")
+def _(spark, d):
+    """What each method takes beside Spark's own sort, as measured: seconds, exchanges, rows moved for each row, bytes moved, bytes spilled."""
+    df, n = orders(spark, d)
+    df = df.withColumn("run", F.lit(uuid.uuid4().hex))
+    plans = [(p, lambda p=p, mem=square_memory(p, n): execute(df, getattr(oblivious, p)(n, mem), "key", ["o_orderkey"])) for p in ("mesh_sort", "mesh_sort_lean", "weave_sort_3p", "lean_sort_2p", "lean_sort_3p", "weave_sort_7p", "lean_sort_6p")]
+    plans += [("native_sort", lambda: df.drop("pos").orderBy("key", "o_orderkey"))]
+    out = []
+    for name, make in plans:
+        began = time.time()
+        seen = observe(make())
+        out.append((name, round(time.time() - began, 3), seen["exchanges"], seen["rows_moved"] / n, seen["bytes_moved"], seen["spilled"]))
+    return spark.createDataFrame(out, "plan string, seconds double, exchanges int, moves_per_row double, bytes_moved long, bytes_spilled long")
+
+
 # bins, buckets, radix costs
 
 
@@ -351,7 +405,7 @@ def _(spark, d):
 # plans as data
 
 
-@query("pass_ledger", "select * from (values ('mesh_sort', 3.0::double, 4), ('weave_sort_3p', 3.0, 4), ('lean_sort_2p', 2.0, 3), ('lean_sort_3p', 3.0, 5), ('weave_sort_7p', 7.0, 9), ('lean_sort_6p', 6.0, 8), ('column_sort', 3.0, 4), ('subblock_column_sort', 4.0, 5)) t(plan, passes, exchanges)")
+@query("pass_ledger", "select plan, passes, exchanges, cast(2 * passes * ((size + 15) // 16) as bigint) as io_ops from (values ('mesh_sort', 3.0::double, 4, 4096), ('weave_sort_3p', 3.0, 4, 4096), ('lean_sort_2p', 2.0, 3, 1500), ('lean_sort_3p', 3.0, 5, 5000), ('weave_sort_7p', 7.0, 9, cast(ceil(60000 / 4096.0) * 4096 as bigint)), ('lean_sort_6p', 6.0, 8, (select l * cast(ceil(ceil(14000 / l::double) / 16) * 16 as bigint) from (select cast(ceil(14000 / (256 * sqrt(256 / (3 * ln(256) + 2)))) as bigint) as l))), ('column_sort', 3.0, 4, 4096), ('subblock_column_sort', 4.0, 5, 4096)) t(plan, passes, exchanges, size)")
 def _(spark, d):
     """Model passes and Spark exchanges of each plan, from the steps themselves."""
     mem = MemoryModel(256)
@@ -360,8 +414,8 @@ def _(spark, d):
     for p in plans:
         ledger = PassLedger(mem)
         ledger.add(p)
-        rows.append((p.name, ledger.passes(), ledger.exchanges()))
-    return spark.createDataFrame(rows, "plan string, passes double, exchanges int")
+        rows.append((p.name, ledger.passes(), ledger.exchanges(), ledger.io_ops()))
+    return spark.createDataFrame(rows, "plan string, passes double, exchanges int, io_ops long")
 
 
 @query("udtf_plan_steps", "select * from (values (0, 'form_runs', 'pos div 625L', 1.0::double, 1), (1, 'merge_parts', 'part', 1.0, 1), (2, 'settle_1', '((pos + 0L) div 1200L)', 0.0, 1), (3, 'settle_2', '((pos + 600L) div 1200L)', 1.0, 1)) t(step, name, rank_by, passes, exchanges)")

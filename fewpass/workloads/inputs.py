@@ -20,13 +20,15 @@ def line(spark: SparkSession, folder: str, key: str = "l_extendedprice", place:
     """lineitem in the order of its digests: a random permutation."""
     raw = read_table(spark, folder, "lineitem")
     df = raw.select(row_digest("lineitem").alias("h"), F.expr(key).alias("key"))
-    return (with_place(df, "order", F.col("h")) if place else df), raw.count()
+    n = raw.count()
+    return (with_place(df, "order", F.col("h"), n=n) if place else df), n
 
 
 def orders(spark: SparkSession, folder: str, key: str = "o_totalprice", shuffled: bool = False) -> tuple[DataFrame, int]:
     raw = read_table(spark, folder, "orders")
     df = raw.select("o_orderkey", F.expr(key).alias("key"))
-    return with_place(df, "random" if shuffled else "id", "o_orderkey"), raw.count()
+    n = raw.count()
+    return with_place(df, "random" if shuffled else "id", "o_orderkey", n=n), n
 
 
 def events(spark: SparkSession, folder: str, key: str = "unix_micros(cast(ts as timestamp))", place: str = "event_id", shuffled: bool = False) -> tuple[DataFrame, int]:
@@ -35,7 +37,7 @@ def events(spark: SparkSession, folder: str, key: str = "unix_micros(cast(ts as
     df = raw.select("event_id", F.expr(key).alias("key"))
     if place == "reversed":
         return df.withColumn("pos", n - 1 - F.col("event_id")), n
-    return with_place(df, "random" if shuffled else "id", "event_id"), n
+    return with_place(df, "random" if shuffled else "id", "event_id", n=n), n
 
 
 def square_memory(plan: str, n: int, alpha: float = 1.0, least: int = 4) -> MemoryModel:
@@ -46,6 +48,15 @@ def square_memory(plan: str, n: int, alpha: float = 1.0, least: int = 4) -> Memo
     return MemoryModel(s * s)
 
 
+def told(result) -> DataFrame:
+    """A result with what became of its plan, so that a backup's rows cannot pass for the method's own."""
+    return result.df.withColumn("fell_back", F.lit(result.report["fell_back"])).withColumn("passes", F.lit(float(result.ledger.passes())))
+
+
+def told_sql(sql: str, passes: float, fell_back: bool = False) -> str:
+    return f"select * from ({sql}) cross join (select {str(fell_back).lower()} as fell_back, {float(passes)}::double as passes)"
+
+
 def sorted_sql(table: str, unique: str, key: str, where: str = "") -> str:
     name = "h" if table == "lineitem" else unique
     return f"select {unique} as {name}, {key} as key, row_number() over (order by {key} nulls first, {unique}) - 1 as pos from {table} {where}"

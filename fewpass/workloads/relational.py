@@ -12,6 +12,7 @@ from fewpass.operators import aggregates as agg
 from fewpass.operators import relational as rel
 from fewpass.operators import selection as sel
 from fewpass.plans.baselines import global_rank
+from fewpass.plans.run import Key, observe
 from fewpass.sources import sinks, stripes, tables
 from fewpass.sources.tables import read_table
 from fewpass.streaming import order as stream_order
@@ -430,3 +431,32 @@ def _(spark, d):
     return stream.run_to_end(stream_order.reorder_stream(s, "user_id", "ts", "event_id", 50))
 
 
+
+
+@query("stream_stream_join", "select a.event_id, b.event_id as r_event_id from events a join events b on a.user_id = b.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 6 hours where a.event_type = 'view' and b.event_type = 'purchase'")
+def _(spark, d):
+    """Two streams of one table: purchases of a user up to six hours after a view."""
+    left = stream.stream_table(spark, d, "events").where("event_type = 'view'").select("event_id", "user_id", "ts")
+    right = stream.stream_table(spark, d, "events").where("event_type = 'purchase'").select(*[F.col(c).alias(f"r_{c}") for c in ("event_id", "user_id", "ts")])
+    joined = windows.join_stream(left, right, "user_id", "ts", "r_ts", "6 hours", "3650 days")
+    return stream.run_to_end(joined).select("event_id", "r_event_id")
+
+
+@query("bucketed_join", "select o_custkey, count(*) as orders, count(c_custkey) as known, 0 as exchanges from orders left join customer on o_custkey = c_custkey group by 1")
+def _(spark, d):
+    """Two tables bucketed by one key: neither their join nor the grouping after it has an exchange."""
+    tables = []
+    for name, cols, key in (("orders", ["o_orderkey", "o_custkey"], "o_custkey"), ("customer", ["c_custkey"], "c_custkey")):
+        table = f"fewpass_{name}_{uuid.uuid4().hex}"
+        tables.append(sinks.write_bucketed(read_table(spark, d, name).select(*cols), table, [key], 8, f"{sinks.shared_folder(spark)}/{table}"))
+    joined = tables[0].hint("merge").join(tables[1].hint("merge"), F.col("o_custkey") == F.col("c_custkey"), "left")
+    out = joined.groupBy("o_custkey").agg(F.count(F.lit(1)).alias("orders"), F.count("c_custkey").alias("known"))
+    return out.withColumn("exchanges", F.lit(observe(out)["exchanges"]))
+
+
+@query("sort_within_partitions", "select o_orderkey, o_orderkey % 8 as run, row_number() over (partition by o_orderkey % 8 order by o_totalprice desc, o_orderkey) - 1 as place from orders")
+def _(spark, d):
+    """Runs of one task each, sorted where they lie."""
+    df = read_table(spark, d, "orders").select("o_orderkey", F.col("o_totalprice").alias("key"), F.expr("o_orderkey % 8").alias("run"))
+    runs = sel.sort_runs(df.repartitionById(8, F.col("run").cast("int")), [Key("key", descending=True)], ["o_orderkey"])
+    return runs.select("o_orderkey", "run", F.monotonically_increasing_id().bitwiseAND(F.lit((1 << 33) - 1)).alias("place"))

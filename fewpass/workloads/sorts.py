@@ -2,20 +2,21 @@
 
 from __future__ import annotations
 
+import dataclasses
 import math
 
 from pyspark.sql import functions as F
 
 from fewpass.functions.keys import BITS, ordered_bits
 from fewpass.functions.udf import settle_block_arrow
-from fewpass.plans import baselines, cleanup, columnsort, integer, oblivious
+from fewpass.plans import baselines, cleanup, columnsort, integer, oblivious, principle
 from fewpass.plans.layout import places_by_bucket
 from fewpass.plans.model import MemoryModel
 from fewpass.plans.planner import few_pass_sort
 from fewpass.plans.run import Key, apply_step, execute, sure, with_fallback
 from fewpass.sources.tables import read_table
 from fewpass.workloads import query
-from fewpass.workloads.inputs import LINE_DIGEST, events, line, line_sql, orders, sorted_sql, square_memory
+from fewpass.workloads.inputs import LINE_DIGEST, events, line, line_sql, orders, sorted_sql, square_memory, told, told_sql
 
 ORDERS = sorted_sql("orders", "o_orderkey", "o_totalprice")
 EVENTS_TS = sorted_sql("events", "event_id", "epoch_us(ts)")
@@ -29,11 +30,12 @@ def _(spark, d):
     return sure(df, oblivious.mesh_sort(n, mem), "key", ["o_orderkey"], mem).df
 
 
-@query("mesh_lean_orders", ORDERS)
+@query("mesh_lean_orders", told_sql(ORDERS, 2))
 def _(spark, d):
+    """Columns of a random input, then blocks of M, at the lean form's own capacity."""
     df, n = orders(spark, d, shuffled=True)
-    mem = square_memory("mesh_sort", n)
-    return with_fallback(df, oblivious.mesh_sort_lean(n, mem), oblivious.mesh_sort(n, mem), "key", ["o_orderkey"], mem).df
+    mem = square_memory("mesh_sort_lean", n)
+    return told(with_fallback(df, oblivious.mesh_sort_lean(n, mem, strict=True), oblivious.mesh_sort(n, mem), "key", ["o_orderkey"], mem))
 
 
 @query("weave_3p_orders", ORDERS)
@@ -71,32 +73,32 @@ def _(spark, d):
     return sure(df, oblivious.weave_sort_7p(n, mem), "key", ["h"], mem).df
 
 
-@query("lean_2p_lineitem", line_sql())
+@query("lean_2p_lineitem", told_sql(line_sql(), 2))
 def _(spark, d):
     df, n = line(spark, d)
     mem = square_memory("lean_sort_2p", n)
-    return few_pass_sort(df, "key", ["h"], mem, "lean_sort_2p", n).df
+    return told(few_pass_sort(df, "key", ["h"], mem, "lean_sort_2p", n))
 
 
-@query("lean_3p_lineitem", line_sql())
+@query("lean_3p_lineitem", told_sql(line_sql(), 3))
 def _(spark, d):
     df, n = line(spark, d)
     mem = square_memory("lean_sort_3p", n)
-    return few_pass_sort(df, "key", ["h"], mem, "lean_sort_3p", n).df
+    return told(few_pass_sort(df, "key", ["h"], mem, "lean_sort_3p", n))
 
 
-@query("lean_3p_orders", ORDERS)
+@query("lean_3p_orders", told_sql(ORDERS, 3))
 def _(spark, d):
     df, n = orders(spark, d, shuffled=True)
     mem = square_memory("lean_sort_3p", n)
-    return few_pass_sort(df, "key", ["o_orderkey"], mem, "lean_sort_3p", n).df
+    return told(few_pass_sort(df, "key", ["o_orderkey"], mem, "lean_sort_3p", n))
 
 
-@query("lean_6p_lineitem", line_sql())
+@query("lean_6p_lineitem", told_sql(line_sql(), 6))
 def _(spark, d):
     df, n = line(spark, d)
     mem = square_memory("lean_sort_6p", n)
-    return few_pass_sort(df, "key", ["h"], mem, "lean_sort_6p", n).df
+    return told(few_pass_sort(df, "key", ["h"], mem, "lean_sort_6p", n))
 
 
 def _presorted(spark, d, place):
@@ -117,10 +119,10 @@ def _(spark, d):
     return out.df.withColumn("fell_back", F.lit(out.report["fell_back"]))
 
 
-@query("lean_2p_randomised_first", EVENTS_TS)
+@query("lean_2p_randomised_first", told_sql(EVENTS_TS, 2))
 def _(spark, d):
     df, n = events(spark, d, shuffled=True)
-    return few_pass_sort(df, "key", ["event_id"], square_memory("lean_sort_2p", n), "lean_sort_2p", n).df
+    return told(few_pass_sort(df, "key", ["event_id"], square_memory("lean_sort_2p", n), "lean_sort_2p", n))
 
 
 @query("weave_sort_recursive", ORDERS)
@@ -185,6 +187,47 @@ def _(spark, d):
     return apply_step(apply_step(df, steps[0], order), steps[1], order).select("o_orderkey", "key", F.col("pos").cast("long").alias("pos"))
 
 
+@query("explain_io", f"select tile, col, count(*) as rows, (count(*) + any_value(s) - 1) // any_value(s) as blocks from (select q.*, s from ({_TILES_SQL}) q, (select cast(ceil(pow((select count(*) from orders), 1.0 / 3) - 1e-9) as bigint) as s)) group by tile, col")
+def _(spark, d):
+    """What the tile step writes to every column: one block of the root of M rows from each full tile."""
+    df, n = orders(spark, d)
+    return oblivious.explain_io(df, n, square_memory("mesh_sort", n), "key", ["o_orderkey"])
+
+
+_TURNS_SQL = f"""with p as (select cast(ceil(pow((select count(*) from orders), 1.0 / 3) - 1e-9) as bigint) as s, (select count(*) from orders) as n),
+r as (select o_orderkey, row_number() over (order by o_totalprice, o_orderkey) - 1 as rank from orders),
+t as (select o_orderkey, o_totalprice as key, row_number() over (partition by o_orderkey // (s * s) order by o_totalprice, o_orderkey) - 1 as k, o_orderkey // (s * s) as tile, s, n from orders, p),
+a as (select unnest([true, false]) as turns), c as (select turns, o_orderkey, key, s, n, case when turns and tile % 2 = 1 then s - 1 - k % s else k % s end as col from t, a),
+w as (select turns, o_orderkey, n, row_number() over (partition by turns, col order by key, o_orderkey) - 1 as line from c),
+g as (select turns, line, min(rank) as low, max(rank) as high, any_value(n) as n from w join r using (o_orderkey) group by all), l as (select unnest(range(0, 20)) as step)
+select turns, step, count(*) filter (low < step * n // 20 and high >= step * n // 20) as dirty from g, l group by all"""
+
+
+@query("mesh_turns", _TURNS_SQL)
+def _(spark, d):
+    """Rows of the mesh that hold both zeros and ones after the column step, with and without the change of direction."""
+    df, n = orders(spark, d)
+    mem = square_memory("mesh_sort", n)
+    ranks = baselines.global_rank(df.drop("pos"), "key", ["o_orderkey"], out="rank").select(F.col("o_orderkey").alias("id"), "rank")
+    out, order = None, [F.col("key"), F.col("o_orderkey")]
+    for turns in (True, False):
+        steps = oblivious.mesh_sort(n, mem, alternate=turns).steps
+        rows = apply_step(apply_step(df, steps[0], order), steps[1], order).withColumnRenamed("o_orderkey", "id")
+        dirty = principle.dirty_profile(rows, f"pos div {mem.side}", ranks, [i * n // 20 for i in range(20)])
+        dirty = dirty.select(F.lit(turns).alias("turns"), F.expr(f"(threshold * 20 + {n - 1}) div {n}").alias("step"), "dirty")
+        out = dirty if out is None else out.unionByName(dirty)
+    return out
+
+
+@query("mesh_without_turns", ORDERS)
+def _(spark, d):
+    """The mesh without the change of direction, whose clean-up may fail: checked, with the three-pass weave behind it."""
+    df, n = orders(spark, d)
+    mem = square_memory("mesh_sort", n)
+    plan = oblivious.mesh_sort(n, mem, alternate=False)
+    return with_fallback(df, dataclasses.replace(plan, check=mem.side), oblivious.weave_sort_3p(n, mem), "key", ["o_orderkey"], mem).df
+
+
 # clean-ups: rows moved by at most d places and put back
 
 _NEAR_SQL = EVENTS_TS
@@ -310,6 +353,13 @@ def _(spark, d):
     return integer.lsd_radix_sort(df, "key", mem, max(1, int(df.agg(F.max("key")).first()[0]).bit_length()))
 
 
+@query("one_key", "select event_id, 7::bigint as key, event_id as pos from events")
+def _(spark, d):
+    """All keys equal: the one bucket is cut into pieces by the tie, so that no task ranks them all."""
+    df, n = events(spark, d, "7L")
+    return places_by_bucket(df.drop("pos"), "key", [F.col("event_id")], spread=F.col("event_id"), most=max(1, n // 16))
+
+
 @query("distinct_key_sort", _LINE_INT.format(h=LINE_DIGEST, key="cast(l_quantity as bigint)"))
 def _(spark, d):
     df, _n = line(spark, d, "cast(l_quantity as bigint)", place=False)
@@ -336,13 +386,13 @@ def _(spark, d):
     return execute(df, columnsort.column_sort_3p(n, MemoryModel(r)), "key", ["o_orderkey"])
 
 
-@query("column_sort_lean", ORDERS)
+@query("column_sort_lean", told_sql(ORDERS, 2))
 def _(spark, d):
     df, n = orders(spark, d, shuffled=True)
     s = 4
     r = -(-n // s // 8) * 8 + 8
     mem = MemoryModel(r, D=1)
-    return with_fallback(df, columnsort.column_sort_lean(n, r, s), columnsort.column_sort(n, r, s), "key", ["o_orderkey"], mem).df
+    return told(with_fallback(df, columnsort.column_sort_lean(n, r, s), columnsort.column_sort(n, r, s), "key", ["o_orderkey"], mem))
 
 
 @query("subblock_orders", ORDERS)

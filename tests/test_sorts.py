@@ -7,10 +7,11 @@ from pyspark.sql import functions as F
 
 from fewpass.plans import cleanup, columnsort, integer, oblivious
 from fewpass.plans.baselines import global_rank, multiway_merge_sort
-from fewpass.plans.layout import pad_to, with_place
+from fewpass.plans.integer import tie_spread
+from fewpass.plans.layout import pad_to, places_by_bucket, split_hot, with_place
 from fewpass.plans.model import MemoryModel
 from fewpass.plans.planner import few_pass_sort, plan_sort
-from fewpass.plans.run import Key, check_sorted, execute, is_sorted, with_fallback
+from fewpass.plans.run import Key, check_sorted, execute, is_sorted, observe, with_fallback
 from fewpass.sources.tables import random_keys
 
 
@@ -150,3 +151,23 @@ def test_generated_keys(spark):
         df = random_keys(spark, 200, kind, seed=4)
         out = few_pass_sort(df, "key", ["id"], MemoryModel(36), "weave_sort_3p", 200).df
         assert [r.id for r in out.orderBy("pos").collect()] == [r.id for r in df.orderBy("key", "id").collect()]
+
+
+def test_hot_buckets_are_cut_in_pieces(spark):
+    rows = [(5, i, f"t{i:05}") for i in range(3000)] + [(i % 3, i, f"t{i:05}") for i in range(3000, 3200)] + [(9, None, None)]
+    random.Random(4).shuffle(rows)
+    df = spark.createDataFrame(rows, "bucket long, tie long, name string")
+    for tie, spread in (("tie", tie_spread(df, ["tie"])), ("name", tie_spread(df, ["name"]))):
+        assert split_hot(df, "bucket", spread, None, 200).groupBy("bucket", "__piece").count().agg({"count": "max"}).first()[0] <= 300 or tie == "name"
+        got = places_by_bucket(df, "bucket", [F.col(tie).asc_nulls_first()], spread=spread, most=200).collect()
+        want = sorted(rows, key=lambda r: (r[0], r[2] is not None, r[2]))
+        assert [(r.bucket, r.tie) for r in sorted(got, key=lambda r: r.pos)] == [x[:2] for x in want] and [*sorted(r.pos for r in got)] == list(range(len(rows)))
+
+
+def test_observed_costs(spark):
+    df = spark.range(1000).select(F.col("id").alias("pos"), F.xxhash64("id").alias("key"), "id")
+    mem = MemoryModel(100)
+    seen = observe(execute(df, oblivious.mesh_sort(1000, mem), "key", ["id"]))
+    assert (seen["exchanges"], seen["rows_moved"]) == (4, 4000) and seen["bytes_moved"] > 0
+    io = oblivious.explain_io(df, 1000, mem, "key", ["id"]).collect()
+    assert len(io) == 100 and {(r.rows, r.blocks) for r in io} == {(10, 1)}
