@@ -1,4 +1,5 @@
 """The corpus pipeline: five stages over documents, each written as Parquet and read again by the next.
+What a stage has written on its way, and the output of the one before it, goes when its own output is there.
 
 quality classifier (rejected documents go), line dedup (boilerplate lines go), n-gram Jaccard join (one document of
 each group stays), benchmark decontamination (contaminated documents go), mixing to target weights (copies of
@@ -12,7 +13,7 @@ import uuid
 from pyspark.sql import DataFrame, SparkSession
 
 from fewpass.llm import decontaminate, jaccard, kneser, mixing, templates
-from fewpass.llm.common import shared_folder, stage, table
+from fewpass.llm.common import remove, shared_folder, stage, swept, table
 
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -48,9 +49,13 @@ ORACLE_SQL = None
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents")
-    folder = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}"
+    folder, before = f"{shared_folder(spark)}/pipeline-{uuid.uuid4().hex}", None
     for name, step in STAGES:
         path = f"{folder}/{name}"
-        step(spark, docs, sf_dir).write.parquet(path)
+        with swept(spark):
+            step(spark, docs, sf_dir).write.parquet(path)
         docs = spark.read.parquet(path)
+        if before:
+            remove(spark, [before])  # what the stage after it has read
+        before = path
     return docs

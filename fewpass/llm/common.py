@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import contextlib
 import ctypes
 import gc
 import tempfile
@@ -39,14 +40,81 @@ def shared_folder(spark: SparkSession) -> str:
     return kept
 
 
+_staged: list[list[str]] = []
+
+
 def stage(df: DataFrame, name: str) -> DataFrame:
     """Write df to the shared folder and read it back: lineage ends there and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    for own in _staged[-1:]:
+        own.append(path)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
+@contextlib.contextmanager
+def swept(spark: SparkSession) -> Iterator[None]:
+    """Delete on leaving what stage() has written inside; no DataFrame made inside may be read after that."""
+    _staged.append([])
+    try:
+        yield
+    finally:
+        remove(spark, _staged.pop())
+
+
+def remove(spark: SparkSession, paths: list[str]) -> None:
+    for x in paths:
+        path = spark._jvm.org.apache.hadoop.fs.Path(x)
+        path.getFileSystem(spark._jsc.hadoopConfiguration()).delete(path, True)
+
+
+class Filter:
+    """Which numbers a column may hold: a filter of a fixed number of bits, cut in segments that are made apart.
+
+    It never leaves out a number of the column. The more numbers there are for its bits, the more others it lets pass.
+    """
+
+    def __init__(self, column: DataFrame, bits: int = 1 << 27, segments: int = 16, hashes: int = 3):
+        self.segments, self.hashes, room = segments, hashes, bits // segments // 8 * 8
+        name = column.columns[0]
+
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            flags: dict[int, np.ndarray] = {}
+            for b in batches:
+                own = b.column(0).drop_null().to_numpy()
+                for k in np.unique(own % segments).tolist():
+                    flags.setdefault(k, np.zeros(room, bool))
+                    for place in self._places(own[own % segments == k], room):
+                        flags[k][place] = True
+            for k, x in flags.items():
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), pa.array([np.packbits(x, bitorder="little").tobytes()], pa.binary())], names=["k", "bits"])
+
+        dealt = column.repartition(segments, F.pmod(F.col(name), F.lit(segments)))
+        found = dealt.mapInArrow(run, "k int, bits binary").toArrow()  # `bits` bits at most
+        self.bits = [np.zeros(1, np.uint8)] * segments
+        for k, x in zip(found["k"].to_pylist(), found["bits"].to_pylist(), strict=True):
+            self.bits[k] = np.frombuffer(x, np.uint8)
+
+    def _places(self, x: np.ndarray, room: int) -> list[np.ndarray]:
+        out = []
+        for k in range(self.hashes):
+            h = (x.view(np.uint64) + np.uint64(k + 1)) * np.uint64(0x9E3779B97F4A7C15)
+            h = (h ^ (h >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+            out.append(((h ^ (h >> np.uint64(32))) % np.uint64(room)).astype(np.int64))
+        return out
+
+    def __call__(self, x: np.ndarray) -> np.ndarray:
+        """Whether each number may be in the column."""
+        out = np.ones(len(x), bool)
+        own = x % self.segments
+        for k in np.unique(own).tolist():
+            part = np.flatnonzero(own == k)
+            for place in self._places(x[part], 8 * len(self.bits[k])):
+                out[part] &= (self.bits[k][place >> 3] >> (place & 7).astype(np.uint8)) & 1 > 0
+        return out
+
+
 def small_side(df: DataFrame, rows: int, bound: int = 100_000) -> DataFrame:
     """Mark df for broadcast when its counted rows stay under the bound; else leave the join to a shuffle."""
     return F.broadcast(df) if rows <= bound else df

@@ -17,12 +17,13 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from fewpass.llm.common import light, small_side, stage
+from fewpass.llm.common import Filter, light, stage
 
 MIN_DOCS, DEPTH = 2, 3
 #: A token is constant at its place if it makes up this share of its leaf; a template has at least this share of constants.
@@ -39,8 +40,8 @@ def leaf_of(tokens: list[str], depth: int) -> int:
     return xxhash.xxh64_intdigest(f"{len(tokens)}\x1f{head}".encode("utf-8", "surrogatepass")) - (1 << 63)
 
 
-def _lines(keyed: DataFrame, depth: int, whole: bool) -> DataFrame:
-    """Every line that is not blank: leaf alone, once a text, or id, th, line, leaf and the tokens joined by spaces."""
+def _lines(keyed: DataFrame, depth: int, busy=None) -> DataFrame:
+    """Every line that is not blank: its leaf alone, once a text; or, of leaves that the filter `busy` lets pass, id, th, line, leaf and the tokens joined by spaces."""
     kind = keyed.schema["id"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -48,20 +49,22 @@ def _lines(keyed: DataFrame, depth: int, whole: bool) -> DataFrame:
             ids, at, leaves, joined = [], [], [], []
             for i, text in enumerate(b.column(2).to_pylist()):
                 own = [(k, t) for k, t in enumerate(x.split() for x in text.split("\n")) if t]
-                if whole:
+                if busy is not None:
                     ids += [i] * len(own)
                     at += [k for k, _ in own]
                     leaves += [leaf_of(t, depth) for _, t in own]
                     joined += [" ".join(t) for _, t in own]
                 else:
                     leaves += {leaf_of(t, depth) for _, t in own}
-            if whole:
-                rows = pa.array(ids, pa.int64())
-                yield pa.RecordBatch.from_arrays([b.column(0).take(rows), b.column(1).take(rows), pa.array(at, pa.int32()), pa.array(leaves, pa.int64()), pa.array(joined, pa.string())], names=["id", "th", "line", "leaf", "tokens"])
+            if busy is not None:
+                keep = np.flatnonzero(busy.value(np.array(leaves, np.int64)))
+                rows = pa.array(np.array(ids, np.int64)[keep])
+                joined = [joined[k] for k in keep.tolist()]
+                yield pa.RecordBatch.from_arrays([b.column(0).take(rows), b.column(1).take(rows), *(pa.array(np.array(x, t)[keep]) for x, t in ((at, np.int32), (leaves, np.int64))), pa.array(joined, pa.string())], names=["id", "th", "line", "leaf", "tokens"])
             else:
                 yield pa.RecordBatch.from_arrays([pa.array(leaves, pa.int64())], names=["leaf"])
 
-    return keyed.mapInArrow(light(run), f"id {kind}, th long, line int, leaf long, tokens string" if whole else "leaf long")
+    return keyed.mapInArrow(light(run), f"id {kind}, th long, line int, leaf long, tokens string" if busy is not None else "leaf long")
 
 
 def _same(a: str, b: str) -> Column:
@@ -70,9 +73,8 @@ def _same(a: str, b: str) -> Column:
 
 def dropped_lines(keyed: DataFrame, min_docs: int = MIN_DOCS, depth: int = DEPTH, share: float = SHARE, constant: float = CONSTANT) -> DataFrame:
     """(id, th, lines): numbers of the lines to drop. `keyed` has id, th (a hash of the text) and text."""
-    busy = _lines(keyed, depth, whole=False).groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_docs).select("leaf")
-    busy = stage(busy, "leaves")
-    held = _lines(keyed, depth, whole=True).join(small_side(busy, busy.count()), "leaf")
+    busy = _lines(keyed, depth).groupBy("leaf").agg(F.count(F.lit(1)).alias("n")).where(F.col("n") >= min_docs).select("leaf")
+    held = _lines(keyed, depth, keyed.sparkSession.sparkContext.broadcast(Filter(busy)))  # lines of other leaves that pass cost room alone
     masked = F.transform(F.split("tokens", " "), lambda t: F.when(t.rlike("[0-9@]"), F.lit(FIELD)).otherwise(t))
     held = held.withColumn("tokens", F.array_join(masked, " "))
     held = stage(held.select("id", "th", "line", "leaf", F.xxhash64("tokens").alias("kind"), "tokens"), "lines")

@@ -1,9 +1,12 @@
 import hashlib
+import os
 import random
 from collections import Counter, defaultdict
 
+import numpy as np
 import pytest
 
+from fewpass.llm import common
 from fewpass.llm import templates as t
 
 
@@ -88,3 +91,18 @@ def test_templates_of_few_documents(spark):
     rows = [(1, f"{passage}\nown one"), (2, f"own two\n{passage}"), (3, "All rights reserved.\nYes."), (4, "All rights reserved.\nYes."), (5, "All rights reserved.")]
     got = {r.doc_id: r.n_dropped for r in t.report(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert got == {1: 0, 2: 1, 3: 0, 4: 2, 5: 1}
+
+
+def test_filter_leaves_nothing_out(spark):
+    own = [random.Random(5).getrandbits(63) - (1 << 62) for _ in range(3000)]
+    made = common.Filter(spark.createDataFrame([(x,) for x in own] + [(None,)], "leaf long"), bits=1 << 17)
+    assert made(np.array(own)).all() and made(np.array(own) + 1).mean() < 0.05
+    assert not common.Filter(spark.createDataFrame([], "leaf long"), bits=1 << 10)(np.arange(9)).any()
+
+
+def test_staged_folders_go(spark):
+    with common.swept(spark):
+        path = common.stage(spark.range(5), "gone").inputFiles()[0].rpartition("/")[0]
+        assert spark.read.parquet(path).count() == 5
+    kept = common.stage(spark.range(3), "kept")
+    assert not os.path.exists(path.removeprefix("file://")) and kept.count() == 3
