@@ -26,8 +26,8 @@ from pyspark.sql import functions as F
 from fewpass.llm.common import light
 
 WINDOW = 13
-#: Bytes of benchmark text that one automaton takes; a larger benchmark is dealt over several scans.
-AUTOMATON_BYTES = 32 << 20
+#: Nodes of one automaton, about 45 bytes each: a window adds one for each of its words at most. A benchmark of more is dealt over several scans.
+AUTOMATON_NODES = 4_000_000
 #: Words the alphabet has room for, with the surrogates left out.
 _SURROGATES, _LETTERS = (0xD800, 0xE000), 0x10FFFF - 0x800
 
@@ -59,7 +59,7 @@ class Matcher:
             for w in words:
                 if w not in self.alphabet:
                     if len(self.alphabet) >= _LETTERS - 1:
-                        raise ValueError("too many distinct words for one automaton; lower AUTOMATON_BYTES")
+                        raise ValueError("too many distinct words for one automaton; lower AUTOMATON_NODES")
                     self.alphabet[w] = _letter(len(self.alphabet) + 1)
             coded = "".join(map(self.alphabet.__getitem__, words))
             for i in range(max(1, len(coded) - window + 1) if coded else 0):
@@ -120,26 +120,27 @@ def _scan(docs: DataFrame, items: list, id_col: str, text_col: str, window: int)
     return docs.select(F.col(id_col).alias("id"), F.col(text_col).alias("text"), F.xxhash64(text_col).alias("th")).mapInArrow(light(run), f"id {kind}, th long, {RESULT}")
 
 
-def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = WINDOW, most_bytes: int = AUTOMATON_BYTES) -> DataFrame:
+def contamination(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", window: int = WINDOW, most_nodes: int = AUTOMATON_NODES) -> DataFrame:
     """One row per document: its id, n_words, n_hit, items, spans, contaminated.
 
-    The benchmark's size is measured first. Up to `most_bytes` it is one automaton on every executor; beyond that
+    The benchmark's words are counted first. Up to `most_nodes` it is one automaton on every executor; beyond that
     the items are dealt by hash to as many scans as needed, and the spans of a document's scans are merged.
     """
-    found = _judged(docs, benchmark, id_col, text_col, item_col, item_text, window, most_bytes)
+    found = _judged(docs, benchmark, id_col, text_col, item_col, item_text, window, most_nodes)
     return found.drop("th").withColumnRenamed("id", id_col)
 
 
-def _tests(benchmark: DataFrame, item_col: str, item_text: str) -> tuple[DataFrame, int]:
-    """(item, text) and the bytes of all texts."""
+def _tests(benchmark: DataFrame, item_col: str, item_text: str, window: int) -> tuple[DataFrame, int]:
+    """(item, text) and the most nodes that their windows can make."""
     tests = benchmark.select(F.col(item_col).cast("string").alias("item"), F.col(item_text).alias("text"))
-    return tests, tests.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    words = F.regexp_count("text", F.lit(r"[0-9A-Za-z\x{80}-\x{10FFFF}]+"))
+    return tests, (tests.agg(F.sum(words)).first()[0] or 0) * window
 
 
-def _judged(docs: DataFrame, benchmark: DataFrame, id_col: str, text_col: str, item_col: str, item_text: str, window: int, most_bytes: int) -> DataFrame:
+def _judged(docs: DataFrame, benchmark: DataFrame, id_col: str, text_col: str, item_col: str, item_text: str, window: int, most_nodes: int) -> DataFrame:
     """One row per document: id, th (a hash of the text), the result and contaminated."""
-    tests, total = _tests(benchmark, item_col, item_text)
-    parts = max(1, -(-total // most_bytes))
+    tests, total = _tests(benchmark, item_col, item_text, window)
+    parts = max(1, -(-total // most_nodes))
     found = None
     for k in range(parts):
         own = [(r["item"], r["text"]) for r in tests.where(F.pmod(F.xxhash64("item", "text"), F.lit(parts)) == k).collect()]
@@ -172,11 +173,11 @@ def digest_columns(found: DataFrame, id_col: str = "doc_id") -> DataFrame:
     return found.select(id_col, "n_words", "n_hit", F.size("items").cast("long").alias("n_items"), F.sha2(F.array_join("items", ","), 256).alias("items_sha256"), "contaminated")
 
 
-def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, most_bytes: int = AUTOMATON_BYTES) -> DataFrame:
+def drop_contaminated(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", window: int = WINDOW, most_nodes: int = AUTOMATON_NODES) -> DataFrame:
     """The documents that the rule leaves, with all their columns. Map-only with one automaton; with several, verdicts meet rows by id and text."""
-    tests, total = _tests(benchmark, "item_id", "text")
-    if total > most_bytes:
-        found = _judged(docs, benchmark, id_col, text_col, "item_id", "text", window, most_bytes)
+    tests, total = _tests(benchmark, "item_id", "text", window)
+    if total > most_nodes:
+        found = _judged(docs, benchmark, id_col, text_col, "item_id", "text", window, most_nodes)
         bad = found.where("contaminated").select(F.col("id").alias("__id"), F.col("th").alias("__th")).distinct()
         return docs.join(bad, docs[id_col].eqNullSafe(bad["__id"]) & (F.xxhash64(docs[text_col]) == bad["__th"]), "left_anti")
     shipped = docs.sparkSession.sparkContext.broadcast([(r["item"], r["text"]) for r in tests.collect()])

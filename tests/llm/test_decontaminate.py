@@ -33,10 +33,9 @@ def fixture():
 
 def check(spark, window, most):
     docs, items = fixture()
-    docs = docs if most > 1000 else docs[:-2] + docs[-1:]
     df = spark.createDataFrame(docs, "doc_id long, text string, n_words string")
     tests = spark.createDataFrame(items, "item_id long, text string")
-    got = d.digest_columns(d.contamination(df, tests, window=window, most_bytes=most)).collect()
+    got = d.digest_columns(d.contamination(df, tests, window=window, most_nodes=most)).collect()
     want = sorted((i, *brute(t, items, window)) for i, t, _ in docs)
     assert sorted(map(tuple, got)) == want
     assert any(w[2] for w in want)
@@ -76,9 +75,9 @@ def test_results_do_not_depend_on_the_number_of_automata(spark):
     key = lambda r: (str(r[0]), *r[1:])
     want = sorted(((i, *brute(t, [x for x in items if x[0] is not None], 5)) for i, t, _ in docs if t != "no idea"), key=key)
     for most in (1 << 20, 150):
-        got = d.digest_columns(d.contamination(df, tests, window=5, most_bytes=most)).collect()
+        got = d.digest_columns(d.contamination(df, tests, window=5, most_nodes=most)).collect()
         lone = [tuple(r)[1:] for r in got if r.doc_id is None and r.n_words == 2 and r.n_hit == 2]
         assert lone == [(2, 2, 1, d.digest([]), True)]
         assert sorted((tuple(r) for r in got if tuple(r)[1:] != lone[0]), key=key) == want
-        left = d.drop_contaminated(df, tests, window=5, most_bytes=most)
+        left = d.drop_contaminated(df, tests, window=5, most_nodes=most)
         assert sorted((str(r.doc_id) for r in left.collect())) == sorted(str(w[0]) for w in want if not w[5])
