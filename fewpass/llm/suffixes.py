@@ -26,14 +26,16 @@ ASCII white space, as they are written.
 from __future__ import annotations
 
 import hashlib
+import uuid
 from collections.abc import Iterator
+from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from fewpass.llm.common import chunks, light, stage, text_bytes
+from fewpass.llm.common import chunks, light, remove, stage, text_bytes
 
 MATCH, GRAM, HOT, BATCH = 400, 64, 16_384, 2048
 #: Words of a passage, of which over 50 count, and of its gram.
@@ -161,8 +163,16 @@ def _keyed(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).alias("id"), F.xxhash64(text).alias("th"), text.alias("text"))
 
 
-def _anchor_rows(keyed: DataFrame, match: int, gram: int, passage: int, bare: bool) -> DataFrame:
-    """The anchors of windows of bytes and of words; bare: their grams alone."""
+#: What anchors are made into: their grams alone, rows that are joined and counted, or entries with the window's own letters.
+_FORMS = {
+    "grams": "gram long",
+    "rows": "id {kind}, th long, unit byte, a int, lo int, hi int, gram long, context long, check long",
+    "entries": "id {kind}, th long, unit byte, gram long, lo int, hi int, a int, raw binary",
+}
+
+
+def _anchor_rows(keyed: DataFrame, match: int, gram: int, passage: int, form: str) -> DataFrame:
+    """The anchors of windows of bytes and of words, in one of the forms."""
     kind = keyed.schema["id"].dataType.simpleString()
     long = lambda x: pa.array(x.view(np.int64))
 
@@ -173,21 +183,25 @@ def _anchor_rows(keyed: DataFrame, match: int, gram: int, passage: int, bare: bo
                 t, a, first, last, g, c, check = anchors(letters[lo:hi], np.array([0, hi - lo]) if one else ends[i : j + 1] - ends[i], length, part)
                 if len(t):
                     shift = lo - int(ends[i]) if one else 0
-                    yield unit, t + i, a + shift, first + shift, last + shift, g ^ np.uint64(unit), c, check
+                    strings = [letters[x:y].tobytes() for x, y in zip((ends[t + i] + first + shift).tolist(), (ends[t + i] + last + shift + length).tolist(), strict=True)] if form == "entries" else None
+                    yield unit, t + i, a + shift, first + shift, last + shift, g ^ np.uint64(unit), c, check, strings
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             raw, offsets = text_bytes(b.column(2))
             for first, last in chunks(offsets, PIECE):
-                for unit, t, a, lo, hi, g, c, check in each(raw[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first]):
-                    if bare:
+                for unit, t, a, lo, hi, g, c, check, strings in each(raw[offsets[first] : offsets[last]], offsets[first : last + 1] - offsets[first]):
+                    if form == "grams":
                         yield pa.RecordBatch.from_arrays([long(g)], names=["gram"])
                         continue
                     rows = pa.array(t + first, pa.int64())
-                    units = pa.array(np.full(len(t), unit, np.int8))
-                    yield pa.RecordBatch.from_arrays([b.column(0).take(rows), b.column(1).take(rows), units, *(pa.array(x.astype(np.int32)) for x in (a, lo, hi)), long(g), long(c), long(check)], names=["id", "th", "unit", "a", "lo", "hi", "gram", "context", "check"])
+                    own = {"id": b.column(0).take(rows), "th": b.column(1).take(rows), "unit": pa.array(np.full(len(t), unit, np.int8)), "gram": long(g)}
+                    own |= {k: pa.array(x.astype(np.int32)) for k, x in (("a", a), ("lo", lo), ("hi", hi))}
+                    own |= {"raw": pa.array(strings, pa.binary())} if form == "entries" else {"context": long(c), "check": long(check)}
+                    names = [x.split()[0] for x in _FORMS[form].split(", ")]
+                    yield pa.RecordBatch.from_arrays([own[k] for k in names], names=names)
 
-    return keyed.mapInArrow(light(run), "gram long" if bare else f"id {kind}, th long, unit byte, a int, lo int, hi int, gram long, context long, check long")
+    return keyed.mapInArrow(light(run), _FORMS[form].format(kind=kind))
 
 
 class Level:
@@ -288,9 +302,9 @@ def repeated_windows(keyed: DataFrame, match: int = MATCH, gram: int = GRAM, hot
     """(id, th, unit, s, e): runs of window starts that occur elsewhere too, by bytes and by words. `keyed` has id, th and text."""
     kind = keyed.schema["id"].dataType.simpleString()
     # written first, so that a join with a hot gram can be split
-    bare = _anchor_rows(keyed, match, gram, passage, bare=True)
+    bare = _anchor_rows(keyed, match, gram, passage, "grams")
     shared = stage(bare.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram"), "grams")
-    rows = stage(_anchor_rows(keyed, match, gram, passage, bare=False).join(shared, "gram"), "anchors")
+    rows = stage(_anchor_rows(keyed, match, gram, passage, "rows").join(shared, "gram"), "anchors")
     first = F.min(F.struct("id", "th", "unit", "lo", "hi", "a"))
     key = ["gram", "context", "check"]
     classes = stage(rows.groupBy(*key).agg(F.count(F.lit(1)).alias("n"), first.alias("one")), "contexts")
@@ -372,6 +386,53 @@ def _by_counts(snippets: DataFrame, lengths: tuple[int, int], kind: str) -> Data
     return windows.where("not done").join(twice, key).select("id", "th", "unit", "s", F.col("s").alias("e"))
 
 
+class StoredIndex:
+    """The logarithmic family on storage: batches of documents are scanned against the levels of the batches before.
+
+    A level is a folder of entries sorted by gram and string, as its arrays are. Adding a batch deals it, with all stored
+    entries that share a gram with it, over shards, where suffix arrays tell its repeated windows, whole contexts
+    included; then it is merged with equal-sized levels, so that n batches leave some log n folders and every entry is
+    rewritten log n times. An entry holds its context, some three times the text in all, so this form is for batches
+    that come one after the other; remove_repeats() takes a whole table at less room.
+
+    Defined results are those of remove_repeats(); rows that come again in a later batch are repeats.
+    """
+
+    def __init__(self, spark: SparkSession, folder: str, match: int = MATCH, gram: int | None = None, hot: int = HOT, batch: int = BATCH, passage: int = PASSAGE):
+        self.spark, self.folder, self.match, self.gram = spark, folder.rstrip("/"), match, gram or min(GRAM, max(1, match // 4))
+        self.hot, self.batch, self.passage = hot, batch, passage
+        path = spark._jvm.org.apache.hadoop.fs.Path(self.folder)
+        files = path.getFileSystem(spark._jsc.hadoopConfiguration())
+        found = [x.getPath().getName() for x in files.listStatus(path)] if files.exists(path) else []
+        self.levels = {int(x.split("-")[1]): f"{self.folder}/{x}" for x in found if x.startswith("level-")}
+
+    def add(self, docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+        """(id, th, unit, s, e): windows of these documents that occur elsewhere in them or in batches before; th is a hash of the text."""
+        kind = docs.schema[id_col].dataType.simpleString()
+        fresh = stage(_anchor_rows(_keyed(docs, id_col, text_col), self.match, self.gram, self.passage, "entries"), "entries")
+        grams = fresh.groupBy("gram").agg(F.count(F.lit(1)).alias("own"))
+        old = [self.spark.read.schema(fresh.schema).parquet(x) for x in self.levels.values()]
+        known = reduce(DataFrame.unionByName, old, fresh.limit(0)).join(grams.select("gram"), "gram", "left_semi")
+        both = stage(fresh.withColumn("done", F.lit(False)).unionByName(known.withColumn("done", F.lit(True))), "met")
+        counts = both.groupBy("gram").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("gram", (F.col("n") > self.hot).alias("many"))
+        met = stage(both.join(counts, "gram"), "shared")
+        lengths = (self.match, self.passage)
+        out = _by_arrays(met.where("not many"), lengths, self.batch, kind).unionByName(_by_counts(met.where("many"), lengths, kind))
+        self._merge(fresh)
+        return stage(out, "repeats")
+
+    def _merge(self, level: DataFrame) -> None:
+        rank, gone = 0, []
+        while rank in self.levels:
+            gone.append(self.levels.pop(rank))
+            level = level.unionByName(self.spark.read.schema(level.schema).parquet(gone[-1]))
+            rank += 1
+        path = f"{self.folder}/level-{rank}-{uuid.uuid4().hex}"
+        level.repartitionByRange("gram", "raw").sortWithinPartitions("gram", "raw").write.parquet(path)
+        self.levels[rank] = path
+        remove(self.spark, gone)  # after the merged level is whole
+
+
 def covered(ranges: list[tuple[int, int]], match: int) -> list[tuple[int, int]]:
     """Maximal byte runs [start, stop) under windows that start in the given runs."""
     out: list[list[int]] = []

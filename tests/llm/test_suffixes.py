@@ -97,3 +97,21 @@ def test_levels_grow_geometrically():
     for i in range(13):
         family.add([(5, bytes([65 + i]) * 20, b"q" * 20, 0, 20, i, 40, 1)])
     assert [None if x is None else len(x.entries) for x in family.levels] == [1, None, 4, 8]
+
+
+def test_batches_meet_a_stored_index(spark, tmp_path):
+    texts = corpus(6, 40)
+    match, passage = 30, 10
+    folder = f"file://{tmp_path}/index"
+    for k in range(3):
+        index = suffixes.StoredIndex(spark, folder, match=match, passage=passage, batch=9)
+        own = list(enumerate(texts))[k * 16 : (k + 1) * 16]
+        found = index.add(spark.createDataFrame(own, "doc_id long, text string")).collect()
+        met = [(t or "").encode() for t in texts[: (k + 1) * 16]]
+        seen = Counter(r[i : i + match] for r in met for i in range(len(r) - match + 1))
+        want = {(d, i) for d, t in own for r in [(t or "").encode()] for i in range(len(r) - match + 1) if seen[r[i : i + match]] > 1}
+        assert {(r.id, i) for r in found if r.unit == suffixes.BYTES for i in range(r.s, r.e + 1)} == want and want
+        rows = [re.findall("[^\x20\x09-\x0D]+", t or "") for t in texts[: (k + 1) * 16]]
+        runs = Counter(tuple(w[i : i + passage]) for w in rows for i in range(len(w) - passage + 1))
+        assert {(r.id, i) for r in found if r.unit == suffixes.WORDS for i in range(r.s, r.e + 1)} == {(d, i) for d, _ in own for w in [rows[d]] for i in range(len(w) - passage + 1) if runs[tuple(w[i : i + passage])] > 1}
+        assert sorted(index.levels) == [[0], [1], [0, 1]][k]
