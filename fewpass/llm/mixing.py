@@ -17,6 +17,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from fewpass.llm.common import small_side
+
 WEIGHTS = (1, 2, 3)
 EPOCHS = 3
 #: Hash buckets of a source; raise it with the corpus so that a bucket of the largest source stays sortable in a task.
@@ -73,7 +75,7 @@ def plan(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", source
     sums = each.groupBy("source", "bucket").agg(F.sum("mass").alias("mass"))
     front = Window.partitionBy("source").orderBy("bucket").rowsBetween(Window.unboundedPreceding, -1)
     offsets = sums.select("source", "bucket", F.coalesce(F.sum("mass").over(front), F.lit(0)).alias("offset"))
-    offsets = offsets.alias("o").join(F.broadcast(limits.alias("l")), F.col("o.source").eqNullSafe(F.col("l.source"))).select("o.*", "source_size", "target", "tilt")
+    offsets = offsets.alias("o").join(small_side(limits, limits.count()).alias("l"), F.col("o.source").eqNullSafe(F.col("l.source"))).select("o.*", "source_size", "target", "tilt")
     inside = Window.partitionBy("source", "bucket").orderBy("order", "id", "size").rowsBetween(Window.unboundedPreceding, -1)
     placed = each.withColumn("inner", F.coalesce(F.sum("mass").over(inside), F.lit(0)))
     placed = placed.alias("p").join(offsets.alias("o"), F.col("p.source").eqNullSafe(F.col("o.source")) & (F.col("p.bucket") == F.col("o.bucket"))).select("p.id", "p.source", "p.size", "p.rows", "p.mass", (F.col("inner") + F.col("offset")).alias("start"), "source_size", "target", "tilt")
