@@ -67,7 +67,8 @@ def dirty_profile(df: DataFrame, by: str, ranks: DataFrame, thresholds: list[int
     """
     levels = df.sparkSession.createDataFrame([(t,) for t in thresholds], "threshold long")
     span = df.withColumn("__by", F.expr(by)).join(ranks, "id").groupBy("__by").agg(F.min("rank").alias("low"), F.max("rank").alias("high"))
-    return levels.join(F.broadcast(span), (F.col("low") < F.col("threshold")) & (F.col("high") >= F.col("threshold")), "left").groupBy("threshold").agg(F.count("__by").alias("dirty"))
+    hit = span.join(F.broadcast(levels), (F.col("low") < F.col("threshold")) & (F.col("high") >= F.col("threshold"))).groupBy("threshold").agg(F.count(F.lit(1)).alias("dirty"))
+    return levels.join(hit, "threshold", "left").fillna(0, ["dirty"])
 
 
 def displacement(df: DataFrame, ranks: DataFrame) -> DataFrame:
