@@ -41,32 +41,59 @@ def _width(mem: MemoryModel) -> int:
 def split_buckets(df: DataFrame, key: str, mem: MemoryModel, bits: int, stop: str = "measured", delta: float = 0.0) -> tuple[DataFrame, RadixReport]:
     """Attach `bucket`, the least key of the range a row falls in, such that no bucket that can be split holds over M rows.
 
-    stop='measured' splits only buckets that are too large and hold more than one key; 'bound' splits all for a fixed
-    number of rounds. The driver sees one row a round, and the list of too large buckets stays a table.
+    Rows are counted once, by the digits that the likely number of rounds reads; all rounds before are sums over these
+    cells. Only rows of cells that are still too large and hold more than one key are counted by a further digit.
+    stop='measured' splits only buckets that are too large and hold more than one key; 'bound' splits all for the fixed
+    number of rounds. The driver sees one row a round; the cells stay a table, which rows are joined with once.
     """
     seen = df.agg(F.count(F.lit(1)).alias("n"), F.max(key).alias("top")).first()
     width, n = _width(mem), seen["n"]
     bits = max(1, min(bits, int(seen["top"] or 0).bit_length()))  # digits above the largest key would split nothing
     rounds = max(1, math.ceil((1 + delta) * math.log(max(n / mem.M, 1.0001)) / math.log(mem.M / mem.B) - 1e-9))
     most = -(-bits // width)
-    cut = lambda depth: F.expr(f"({key} >> {max(0, bits - width * depth)}) << {max(0, bits - width * depth)}")
-    current = df.withColumn("bucket", cut(1)).withColumn("depth", F.lit(1))
-    largest, depth, equal, buckets = [], 1, 0, 0
-    while True:
-        counts = current.groupBy("bucket", "depth").agg(F.count(F.lit(1)).alias("n"), (F.min(key) != F.max(key)).alias("open"))
-        seen = counts.agg(F.max("n").alias("most"), F.count_if((F.col("n") > mem.M) & F.col("open")).alias("over"), F.count_if((F.col("n") > mem.M) & ~F.col("open")).alias("equal"), F.count(F.lit(1)).alias("buckets")).first()
-        largest.append(int(seen["most"] or 0))
-        equal, buckets = int(seen["equal"]), int(seen["buckets"])
-        if depth >= most or (depth >= rounds if stop == "bound" else not seen["over"]):
-            break
+    cut = lambda name, depth: F.expr(f"({name} >> {max(0, bits - width * depth)}) << {max(0, bits - width * depth)}")
+    count = lambda rows, depth: rows.groupBy(cut(key, depth).alias("cell")).agg(F.count(F.lit(1)).alias("n"), F.min(key).alias("low"), F.max(key).alias("high"))
+    first = depth = min(most, rounds)
+    large = (F.col("n") > mem.M) & (F.col("low") < F.col("high"))
+    cells = staged(count(df, depth).withColumn("depth", F.lit(depth)), "cells")
+    while stop == "measured" and depth < most and not cells.where(large & (F.col("depth") == depth)).isEmpty():
+        over = cells.where(large & (F.col("depth") == depth)).select("cell")
+        deeper = count(df.withColumn("cell", cut(key, depth)).join(over, "cell", "left_semi"), depth + 1).withColumn("depth", F.lit(depth + 1))
+        cells = staged(cells.where(~(large & (F.col("depth") == depth))).unionByName(deeper), "cells")
         depth += 1
+
+    # the bucket of a cell: its shortest prefix that is small enough or holds one key
+    size, bucket, sizes = None, None, []
+    for d in range(1, depth + 1):
+        own = Window.partitionBy(cut("cell", d))
+        cells = cells.withColumn(f"n{d}", F.sum("n").over(own)).withColumn(f"open{d}", F.min("low").over(own) < F.max("high").over(own))
+        done = (F.col(f"n{d}") <= mem.M) | ~F.col(f"open{d}")
         if stop == "bound":
-            current = current.withColumn("bucket", cut(depth)).withColumn("depth", F.lit(depth))
-        else:
-            # written, so that a round's plan does not hold the rounds before twice
-            over = staged(counts.where((F.col("n") > mem.M) & F.col("open")).select("bucket", "depth", F.lit(True).alias("split")), "buckets")
-            current = current.join(over, ["bucket", "depth"], "left").withColumn("bucket", F.when(F.col("split"), cut(depth)).otherwise(F.col("bucket"))).withColumn("depth", F.when(F.col("split"), F.lit(depth)).otherwise(F.col("depth"))).drop("split")
-    return current.drop("depth"), RadixReport(depth, largest, buckets, equal)
+            size, bucket = F.col(f"n{d}"), cut("cell", d)
+            sizes.append((size, F.lit(d < depth), F.col(f"open{d}")))
+            continue
+        take = done if size is None else F.col("found").isNull() & done
+        cells = cells.withColumn("found", F.when(take, d) if size is None else F.when(take, d).otherwise(F.col("found")))
+        size = F.when(F.col("found") == 1, F.col("n1"))
+        for e in range(2, d + 1):
+            size = size.when(F.col("found") == e, F.col(f"n{e}"))
+        size = size.otherwise(F.col(f"n{d}"))
+        sizes.append((size, F.col("found").isNull(), F.col(f"open{d}")))
+    if stop == "measured":
+        bucket = cut("cell", depth)
+        for d in range(depth, 0, -1):
+            bucket = F.when(F.col("found") == d, cut("cell", d)).otherwise(bucket)
+    steps = [x for d, (own, left, _) in enumerate(sizes, 1) for x in (F.max(own).alias(f"most{d}"), F.count_if(left).alias(f"left{d}"))]
+    seen = cells.agg(*steps).first()
+    taken = next((d for d in range(1, depth + 1) if not seen[f"left{d}"]), depth)
+    named = staged(cells.select("cell", "depth", bucket.alias("bucket"), "n", "low", "high"), "buckets")
+    whole = named.groupBy("bucket").agg(F.sum("n").alias("n"), F.min("low").alias("low"), F.max("high").alias("high"))
+    last = whole.agg(F.count(F.lit(1)).alias("buckets"), F.count_if((F.col("n") > mem.M) & (F.col("low") == F.col("high"))).alias("equal")).first()
+    out = df.withColumn("bucket", F.lit(None).cast("long"))
+    for d in range(first, depth + 1):
+        own = named.where(F.col("depth") == d).select(F.col("cell").alias("__cell"), F.col("bucket").alias("__bucket"))
+        out = out.join(own, cut(key, d) == F.col("__cell"), "left").withColumn("bucket", F.coalesce("bucket", "__bucket")).drop("__cell", "__bucket")
+    return out, RadixReport(taken, [int(seen[f"most{d}"] or 0) for d in range(1, taken + 1)], last["buckets"], last["equal"])
 
 
 def msd_radix_sort(df: DataFrame, key: str, tie: list[str], mem: MemoryModel, bits: int, stop: str = "measured", delta: float = 0.0) -> tuple[DataFrame, RadixReport]:
