@@ -34,7 +34,7 @@ from pyspark.sql import types as T
 from fewpass.llm.common import light, small_side, stage
 
 #: Trees, bits of a hash, chance of missing the last of the k nearest that the ascent accepts, and the seed.
-TREES, BITS, MISS, SEED = 8, 48, 0.06, 7
+TREES, BITS, MISS, SEED = 8, 48, 0.1, 7
 #: Vectors in a cell, candidates of the descent, queries that meet a cell in one task, and bits of the counted prefixes.
 CELL, FIRST, ASKS, DEPTH = 4096, 512, 4096, 16
 #: Query vectors scored at once inside a task.
