@@ -303,7 +303,7 @@ def _(spark, d):
     return sortedness(df, "key", 500)
 
 
-@query("peak_rows_per_task", "select 24::bigint as tasks, 625::bigint as largest, 15000::bigint as rows")
+@query("peak_rows_per_task", "select count(*) as tasks, max(n) as largest, cast(sum(n) as bigint) as rows from (select i // 625 as task, count(*) as n from range(0, 15000) t(i) group by 1)")
 def _(spark, d):
     """15,000 generated keys, all equal, in runs of 625 over 24 tasks: exact routing keeps every task at the memory's size."""
     df = spark.range(15000).select(F.col("id").alias("pos"), F.lit(1).alias("key")).repartitionById(24, F.expr("cast(id div 625 as int)"))

@@ -152,9 +152,13 @@ def _(spark, d):
     return agg.count_distinct(read_table(spark, d, "lineitem"), "l_suppkey", "l_partkey", "parts")
 
 
-@query("approx_distinct")
+@query("approx_distinct", "select count(distinct l_partkey) as parts, true as within_bound from lineitem")
 def _(spark, d):
-    return agg.approx_distinct(read_table(spark, d, "lineitem"), "l_partkey")
+    """The estimate beside the count, and whether it is within three times its relative deviation of 0.02."""
+    rows = read_table(spark, d, "lineitem")
+    guess = agg.approx_distinct(rows, "l_partkey")
+    exact = rows.agg(F.count_distinct("l_partkey").alias("parts"))
+    return exact.crossJoin(guess.toDF("guess")).select("parts", (F.abs(F.col("guess") - F.col("parts")) <= 0.06 * F.col("parts")).alias("within_bound"))  # one row each
 
 
 @query("exact_quantiles", "with o as (select o_totalprice as value, row_number() over (order by o_totalprice, o_orderkey) - 1 as pos, count(*) over () as n from orders) select s as share, value from o, (select unnest([0.0, 0.25, 0.5, 0.9, 1.0])::double as s) where pos = cast(floor(s * (n - 1)) as bigint)")
@@ -211,9 +215,15 @@ def _(spark, d):
     return agg.aggregate(df, "l_linestatus", has_mode=F.mode(F.col("l_quantity").cast("int")).isNotNull(), cheapest=F.min_by("l_orderkey", F.struct("l_extendedprice", "l_orderkey")), deep=F.bool_or(F.col("l_discount") > 0.09), flags=F.array_join(F.array_sort(F.collect_set("l_returnflag")), ","))
 
 
-@query("approx_quantiles")
+@query("approx_quantiles", "select unnest([0.25, 0.5, 0.75])::double as share, true as within_bound, true as sketch_within_bound")
 def _(spark, d):
-    return read_table(spark, d, "orders").agg(F.percentile_approx("o_totalprice", [0.25, 0.5, 0.75], 10_000).alias("quartiles"), F.hll_sketch_estimate(F.hll_sketch_agg("o_custkey")).alias("customers"))
+    """Quartiles whose rank is off by a ten-thousandth of the rows at most, and a sketch of distinct customers within a tenth."""
+    rows = read_table(spark, d, "orders").select("o_totalprice", "o_custkey")
+    guess = rows.agg(F.percentile_approx("o_totalprice", [0.25, 0.5, 0.75], 10_000).alias("q"), F.hll_sketch_estimate(F.hll_sketch_agg("o_custkey")).alias("customers"), F.count_distinct("o_custkey").alias("known"), F.count(F.lit(1)).alias("n"))
+    each = guess.select(F.explode(F.arrays_zip(F.array(*[F.lit(x) for x in (0.25, 0.5, 0.75)]).alias("share"), F.col("q").alias("value"))).alias("x"), "customers", "known", "n").select("x.*", "customers", "known", "n")
+    ranks = rows.join(F.broadcast(each), F.col("o_totalprice") <= F.col("value")).groupBy("share", "value", "customers", "known", "n").agg(F.count(F.lit(1)).alias("below"))  # three rows are broadcast
+    near = F.abs(F.col("below") - F.col("share") * F.col("n")) <= F.col("n") / 10_000 + 1
+    return ranks.select("share", near.alias("within_bound"), (F.abs(F.col("customers") - F.col("known")) <= 0.1 * F.col("known")).alias("sketch_within_bound"))
 
 
 @query("window_distribution", "select event_id, round(percent_rank() over w, 9) as share, round(cume_dist() over w, 9) as reached, nth_value(value, 2) over (w rows between unbounded preceding and unbounded following) as second from events window w as (partition by user_id order by event_id)")
@@ -424,13 +434,12 @@ def _(spark, d):
     return stream_order.merge_stream_runs(spark, path, "key", ["event_id"]).select("event_id", "key", "pos")
 
 
-@query("reorder_stream")
+@query("reorder_stream", "with r as (select user_id, event_id, epoch_us(ts) as at, ts, row_number() over (partition by user_id order by ts, event_id) - 1 as place, count(*) over (partition by user_id) as n, max(ts) over (partition by user_id) as newest, max(ts) over () as top from events) select user_id, event_id, at, place from r where place < n - 50 or newest < top - interval 1 hour")
 def _(spark, d):
-    """What has left the reordering when the stream ends; up to 50 rows of each user wait in the state."""
+    """What has left the reordering when the stream ends: up to 50 rows of a user wait in the state until the watermark has passed them."""
     s = stream.stream_table(spark, d, "events").select("user_id", "ts", "event_id")
-    return stream.run_to_end(stream_order.reorder_stream(s, "user_id", "ts", "event_id", 50))
-
-
+    out = stream.run_to_end(stream_order.reorder_stream(s, "user_id", "ts", "event_id", 50))
+    return out.select("user_id", "event_id", F.unix_micros("ts").alias("at"), F.col("place").cast("long").alias("place"))
 
 
 @query("stream_stream_join", "select a.event_id, b.event_id as r_event_id from events a join events b on a.user_id = b.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 6 hours where a.event_type = 'view' and b.event_type = 'purchase'")
