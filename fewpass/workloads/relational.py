@@ -434,12 +434,12 @@ def _(spark, d):
     return stream_order.merge_stream_runs(spark, path, "key", ["event_id"]).select("event_id", "key", "pos")
 
 
-@query("reorder_stream", "with r as (select user_id, event_id, epoch_us(ts) as at, ts, row_number() over (partition by user_id order by ts, event_id) - 1 as place, count(*) over (partition by user_id) as n, max(ts) over (partition by user_id) as newest, max(ts) over () as top from events) select user_id, event_id, at, place from r where place < n - 50 or newest < top - interval 1 hour")
+@query("reorder_stream", "with r as (select user_id, event_id, epoch_us(ts) as micros, ts, row_number() over (partition by user_id order by ts, event_id) - 1 as place, count(*) over (partition by user_id) as n, max(ts) over (partition by user_id) as newest, max(ts) over () as top from events) select user_id, event_id, micros, place from r where place < n - 50 or newest < top - interval 1 hour")
 def _(spark, d):
     """What has left the reordering when the stream ends: up to 50 rows of a user wait in the state until the watermark has passed them."""
     s = stream.stream_table(spark, d, "events").select("user_id", "ts", "event_id")
     out = stream.run_to_end(stream_order.reorder_stream(s, "user_id", "ts", "event_id", 50))
-    return out.select("user_id", "event_id", F.unix_micros("ts").alias("at"), F.col("place").cast("long").alias("place"))
+    return out.select("user_id", "event_id", F.unix_micros("ts").alias("micros"), F.col("place").cast("long").alias("place"))
 
 
 @query("stream_stream_join", "select a.event_id, b.event_id as r_event_id from events a join events b on a.user_id = b.user_id and b.ts >= a.ts and b.ts <= a.ts + interval 6 hours where a.event_type = 'view' and b.event_type = 'purchase'")
