@@ -365,11 +365,12 @@ def _(spark, d):
 # bins, buckets, radix costs
 
 
-@query("bin_spread", f"with t as (select {LINE_DIGEST} as h from lineitem), b as (select cast(concat('0x', substr(h, 1, 7)) as bigint) % 900 as bin, count(*) as n from t where substr(h, 8, 8) < '73333333' group by 1) select cast(sum(n) as bigint) as balls, count(*) as used, case when count(*) < 900 then 0 else min(n) end as low, max(n) as high, max(n) - case when count(*) < 900 then 0 else min(n) end as spread from b")
+@query("bin_spread", f"with t as (select {LINE_DIGEST} as h, cast(floor(pow(count(*) over (), 2 / 3.0) + 1e-9) as bigint) as bins from lineitem), b as (select cast(concat('0x', substr(h, 1, 7)) as bigint) % bins as bin, count(*) as n, any_value(bins) as bins from t group by 1) select cast(sum(n) as bigint) as balls, count(*) as used, case when count(*) < any_value(bins) then 0 else min(n) end as low, max(n) as high, max(n) - case when count(*) < any_value(bins) then 0 else min(n) end as spread from b")
 def _(spark, d):
-    """About 900^1.5 rows (at the middle size) thrown into 900 bins by digest."""
-    h = read_table(spark, d, "lineitem").select(row_digest("lineitem").alias("h")).where(F.substring("h", 8, 8) < "73333333")
-    return trials.bin_spread(h.withColumn("bin", F.pmod(F.conv(F.substring("h", 1, 7), 16, 10).cast("long"), F.lit(900))), "bin", 900)
+    """All rows thrown by digest into so many bins that their number is the bins' to the power 1.5."""
+    h = read_table(spark, d, "lineitem").select(row_digest("lineitem").alias("h"))
+    bins = math.floor(h.count() ** (2 / 3) + 1e-9)
+    return trials.bin_spread(h.withColumn("bin", F.pmod(F.conv(F.substring("h", 1, 7), 16, 10).cast("long"), F.lit(bins))), "bin", bins)
 
 
 @query("bucket_spread", f"with t as (select {LINE_DIGEST} as h, cast(l_quantity as bigint) as b from lineitem), p as (select b, (row_number() over (order by h) - 1) // 5000 as load from t), c as (select load, b, count(*) as n from p group by all) select count(*) as buckets, count(*) filter (n > 150 or n < 50) as outside, max(n) as largest from c")

@@ -66,13 +66,7 @@ def _(spark, d):
     return rel.join_on(docs, labels, "doc_id", "left").select("doc_id", "quality", F.coalesce("toxic", F.lit(-1)).alias("toxic"))
 
 
-@query("full_join_labels", "select coalesce(d.doc_id, l.doc_id) as doc_id, d.lang, l.toxic from (select * from documents where doc_id % 3 = 0) d full join (select * from labels where doc_id % 2 = 0) l on d.doc_id = l.doc_id")
-def _(spark, d):
-    docs, labels = read_table(spark, d, "documents").where("doc_id % 3 = 0").select("doc_id", "lang"), read_table(spark, d, "labels").where("doc_id % 2 = 0")
-    return rel.join_on(docs, labels, "doc_id", "full").select("doc_id", "lang", "toxic")
-
-
-@query("full_join_labels_whole", "select coalesce(d.doc_id, l.doc_id) as doc_id, d.lang, l.toxic from documents d full join labels l on d.doc_id = l.doc_id")
+@query("full_join_labels", "select coalesce(d.doc_id, l.doc_id) as doc_id, d.lang, l.toxic from documents d full join labels l on d.doc_id = l.doc_id")
 def _(spark, d):
     docs, labels = read_table(spark, d, "documents").select("doc_id", "lang"), read_table(spark, d, "labels")
     return rel.join_on(docs, labels, "doc_id", "full").select("doc_id", "lang", "toxic")
@@ -92,14 +86,7 @@ def _(spark, d):
     return rel.theta_join(parts, bands, (F.col("p_retailprice") >= F.col("low")) & (F.col("p_retailprice") < F.col("high"))).select("p_partkey", "band")
 
 
-@query("interval_join", "with s as (select event_id as span, epoch_us(ts) as low, epoch_us(ts) + 3600000000 as high from events where event_id % 50 = 0), e as (select event_id, epoch_us(ts) as t from events) select event_id, span from e join s on t between low and high")
-def _(spark, d):
-    e = read_table(spark, d, "events").select("event_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
-    s = e.where("event_id % 50 = 0").select(F.col("event_id").alias("span"), F.col("at").alias("low"), (F.col("at") + 3_600_000_000).alias("high"))
-    return rel.interval_join(e, s, "at", "low", "high", 3_600_000_000).select("event_id", "span")
-
-
-@query("interval_join_whole", "with e as (select event_id, epoch_us(ts) as t from events) select e.event_id, s.event_id as span from e join e s on e.t between s.t and s.t + 3600000000")
+@query("interval_join", "with e as (select event_id, epoch_us(ts) as t from events) select e.event_id, s.event_id as span from e join e s on e.t between s.t and s.t + 3600000000")
 def _(spark, d):
     e = read_table(spark, d, "events").select("event_id", F.unix_micros(F.col("ts").cast("timestamp")).alias("at"))
     s = e.select(F.col("event_id").alias("span"), F.col("at").alias("low"), (F.col("at") + 3_600_000_000).alias("high"))

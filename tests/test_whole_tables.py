@@ -8,7 +8,7 @@ from fewpass import catalog
 SF = "/root/testdata/sf0.001"
 
 
-@pytest.mark.parametrize("name", ["interval_join_whole", "full_join_labels_whole"])
+@pytest.mark.parametrize("name", ["interval_join", "full_join_labels"])
 def test_whole_tables(spark, name):
     c = duckdb.connect()
     for t in ("events", "documents", "labels"):
