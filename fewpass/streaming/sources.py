@@ -35,11 +35,23 @@ def start(df: DataFrame, sink: str = "memory", mode: str = "append", checkpoint:
 
 
 def run_to_end(df: DataFrame, mode: str = "append") -> DataFrame:
-    """Run a stream over all that is there and return its rows."""
+    """Run a stream over all that is there and return its rows: in complete mode those of the last batch, in update mode those of all batches.
+
+    Rows go to files in every mode and stay after the stream, so that a result of any size needs no driver memory.
+    """
     name = f"s{uuid.uuid4().hex}"
-    if mode == "append":  # files stay after the stream and need no driver memory
-        path = f"{shared_folder(df.sparkSession)}/{name}"
+    spark, path = df.sparkSession, f"{shared_folder(df.sparkSession)}/{name}"
+    if mode == "append":
         start(df, "parquet", mode, path=path).awaitTermination()
-        return df.sparkSession.read.schema(df.schema).parquet(path)
-    start(df, "memory", mode, name=name).awaitTermination()
-    return df.sparkSession.table(name)
+        return spark.read.schema(df.schema).parquet(path)
+    written = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number}")
+        written.append(f"{path}/{number}")
+
+    writer = df.writeStream.outputMode(mode).trigger(availableNow=True).option("checkpointLocation", f"{path}-checkpoint")
+    writer.foreachBatch(write).start().awaitTermination()
+    if not written:
+        return spark.createDataFrame([], df.schema)
+    return spark.read.schema(df.schema).parquet(*(written[-1:] if mode == "complete" else written))
