@@ -146,6 +146,13 @@ def test_planner_picks_the_fewest_passes():
         plan_sort(10**9, MemoryModel(100))
 
 
+def test_automatic_plan_sorts_what_no_few_pass_plan_covers(spark):
+    xs = [i * 37 % 101 for i in range(400)]
+    out = few_pass_sort(rows(spark, xs), "x", ["id"], MemoryModel(16), "auto", 400)
+    assert out.report["plan"] == "native_sort"
+    assert [r.id for r in out.df.orderBy("pos").collect()] == sorted(range(400), key=lambda i: (xs[i], i)) and out.df.agg(F.max("pos")).first()[0] == 399
+
+
 def test_generated_keys(spark):
     for kind in ("permutation", "sorted", "reversed", "organ"):
         df = random_keys(spark, 200, kind, seed=4)
