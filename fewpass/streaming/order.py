@@ -4,6 +4,7 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -58,19 +59,24 @@ def merge_stream_runs(spark: SparkSession, path: str, keys, tie: list[str]) -> D
     return global_rank(spark.read.parquet(path), keys, tie)
 
 
-def watch_order(df: DataFrame, by: str, ts: str) -> DataFrame:
-    """(by, rows, violations): rows behind the largest time shipped before them, in running totals."""
+def watch_order(df: DataFrame, by: str, ts: str, unique: str) -> DataFrame:
+    """(by, rows, violations): rows behind the largest time shipped before them, in running totals.
+
+    `unique` (long) numbers the rows as they were shipped. An exchange brings the rows of several tasks in any order, so
+    those of a group and micro-batch are put back into it; the group's two columns are held for that.
+    """
 
     def run(key, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
         top, rows, bad = state.get if state.exists else (-(1 << 62), 0, 0)
-        for f in frames:
-            t = pd.Series(f[ts].astype("datetime64[us]").astype("int64").to_numpy())
-            before = t.cummax().shift(fill_value=top).clip(lower=top)
-            bad += int((t < before).sum())
-            rows += len(t)
-            top = max(top, int(t.max()))
+        found = [(f[unique].to_numpy(), f[ts].astype("datetime64[us]").astype("int64").to_numpy()) for f in frames]
+        shipped, t = (np.concatenate(c) for c in zip(*found, strict=True))
+        t = t[np.argsort(shipped, kind="stable")]
+        before = np.maximum.accumulate(np.concatenate(([top], t)))
+        bad += int((t < before[:-1]).sum())
+        rows += len(t)
+        top = int(before[-1])
         state.update((top, rows, bad))
         yield pd.DataFrame({by: [key[0]], "rows": [rows], "violations": [bad]})
 
     out = f"{by} {df.schema[by].dataType.simpleString()}, rows long, violations long"
-    return df.select(by, ts).groupBy(by).applyInPandasWithState(run, out, "top long, rows long, bad long", "update", GroupStateTimeout.NoTimeout)
+    return df.select(by, ts, unique).groupBy(by).applyInPandasWithState(run, out, "top long, rows long, bad long", "update", GroupStateTimeout.NoTimeout)

@@ -1,6 +1,8 @@
-"""Streams: results of any size."""
+"""Streams: results of any size, and rows that tasks bring in any order."""
 
-from fewpass.streaming import sources, windows
+import datetime
+
+from fewpass.streaming import order, sources, windows
 
 SF = "/root/testdata/sf0.001"
 
@@ -19,3 +21,18 @@ def test_complete_results_are_those_of_the_last_batch(spark, tmp_path):
     assert sorted(map(tuple, out.collect())) == sorted(map(tuple, events.groupBy("event_type").count().collect()))
     empty = spark.readStream.schema(events.schema).parquet(str(tmp_path / "events")).where("false")
     assert sources.run_to_end(windows.bucket_counts_stream(empty, "event_type"), "complete").count() == 0
+
+
+def watched(spark, path, rows):
+    start = datetime.datetime(2024, 1, 1)
+    df = spark.createDataFrame([(n, u, start + datetime.timedelta(seconds=s)) for n, u, s in rows], "event_id long, user_id long, ts timestamp")
+    df.repartition(7).write.parquet(str(path))
+    stream = spark.readStream.schema(df.schema).parquet(str(path))
+    return {r.user_id: (r.rows, r.violations) for r in sources.run_to_end(order.watch_order(stream, "user_id", "ts", "event_id"), "update").collect()}
+
+
+def test_alarm_judges_rows_in_the_order_in_which_they_were_shipped(spark, tmp_path):
+    rows = [(i, i % 3, i) for i in range(3000)]
+    assert watched(spark, tmp_path / "a", rows) == {u: (1000, 0) for u in range(3)}
+    late = [(i, 0, i - 50 if i % 100 == 99 else i) for i in range(1000)]
+    assert watched(spark, tmp_path / "b", late) == {0: (1000, 10)}
