@@ -6,7 +6,7 @@ import pytest
 from fewpass import catalog
 
 SF = "/root/testdata/sf0.01"
-NAMES = ["bucket_chances", "capacity_sql_function", "capacity_table", "expected_passes", "multiway_passes", "optimal_cost", "optimality_gap", "pass_ledger", "pass_lower_bound", "peak_rows_per_task", "plan_choice"]
+NAMES = ["bucket_chances", "capacity_sql_function", "capacity_table", "expected_passes", "multiway_passes", "optimal_cost", "optimality_gap", "pass_ledger", "pass_lower_bound", "peak_rows_per_task", "plan_choice", "random_inputs"]
 
 
 def rows_read(spark, run) -> int:
