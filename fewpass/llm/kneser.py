@@ -1,9 +1,10 @@
 """Quality classifier: an interpolated modified Kneser-Ney model of word pairs, trained on trusted text.
 
 Words are runs of letters and digits, lower-cased in ASCII, single marks, and single Han, kana and Hangul characters.
-The VOCABULARY most frequent words that occur twice at least have numbers of their own; a rarer word is one of
-CLASSES classes by its length, and one word of its class is as likely as another. So what belongs to one word, its
-share as a continuation and its backoff weight, is a table of proven size, while the pairs grow with the corpus.
+Every word that occurs twice at least in the training text has a number of its own, however many there are; a word
+that occurs once or never is one of CLASSES classes by its length, and one word of its class is as likely as another.
+What belongs to one word, its hash, its share as a continuation and its backoff weight, is shipped to every task: some
+32 bytes a word, which grow with the vocabulary as the pairs do with the corpus.
 
 Counting is sharded: tasks add up the pairs that they read, and all pairs of one first word meet in one shard, where
 their counts become one row. The log probability of a text is a sum over its words in which a pair that the model
@@ -38,8 +39,9 @@ from pyspark.sql import functions as F
 from fewpass.llm.common import chunks, light, small_side, stage, text_bytes
 from fewpass.llm.suffixes import Rolling, _mix
 
-#: Numbers of words: 0 stands before the text, 1 to CLASSES are rare words by length, the others are words.
-VOCABULARY, CLASSES, BITS = 1 << 16, 32, 16
+#: Numbers of words: 0 stands before the text, 1 to CLASSES are rare words by length, the others are words. A pair is
+#: one number of twice BITS.
+CLASSES, BITS = 32, 32
 #: Words of training text to a shard, pairs shipped to every task, and bits of the filter of all other pairs.
 SHARD, FREQUENT, BLOOM, HASHES = 4_000_000, 1 << 20, 1 << 27, 3
 #: Distinct pairs that a task holds before it sends them on, and bytes of one long text taken at once.
@@ -120,11 +122,25 @@ class Vocabulary:
         first = np.concatenate((np.zeros(1, np.uint32), own[:-1])) if len(own) else own
         starts = offsets[:-1][np.diff(offsets) > 0]
         first[starts] = 0
-        return first << np.uint32(BITS) | own
+        return first.astype(np.uint64) << np.uint64(BITS) | own
 
 
-def _vocabulary(texts: DataFrame, most: int) -> tuple[Vocabulary, int]:
-    """The vocabulary of some texts and the number of their words. Words are counted in shards; at most `most` reach the driver."""
+def _halves(pairs: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """(v, w) of pairs."""
+    return (pairs >> np.uint64(BITS)).astype(np.int64), (pairs & np.uint64((1 << BITS) - 1)).astype(np.int64)
+
+
+def _packed(pairs: np.ndarray) -> bytes:
+    """Pairs byte by byte, low bytes first: the high bytes are mostly zeros and press to nothing."""
+    return pairs.astype("<u8").view(np.uint8).reshape(-1, 8).T.tobytes()
+
+
+def _unpacked(x: bytes) -> np.ndarray:
+    return np.ascontiguousarray(np.frombuffer(x, np.uint8).reshape(8, -1).T).view("<u8").ravel()
+
+
+def _vocabulary(texts: DataFrame) -> tuple[Vocabulary, int]:
+    """The vocabulary of some texts and the number of their words. Words are counted in shards; those that occur twice reach the driver."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
@@ -135,7 +151,7 @@ def _vocabulary(texts: DataFrame, most: int) -> tuple[Vocabulary, int]:
                 yield pa.RecordBatch.from_arrays([pa.array(own.view(np.int64)), pa.array(np.minimum(sizes[first], CLASSES).astype(np.int8)), pa.array(count.astype(np.int64))], names=["word", "size", "c"])
 
     counted = stage(texts.mapInArrow(light(run), "word long, size byte, c long").groupBy("word").agg(F.max("size").alias("size"), F.sum("c").alias("c")), "words")
-    top = counted.where("c > 1").orderBy(F.desc("c"), "word").limit(most - CLASSES - 1).select("word", "size").toArrow()
+    top = counted.where("c > 1").select("word", "size").toArrow()
     sizes = {r["size"]: r["types"] for r in counted.groupBy("size").agg(F.count(F.lit(1)).alias("types")).collect()}
     types = np.ones(CLASSES + 1)
     known, count = np.unique(top["size"].to_numpy(), return_counts=True)
@@ -159,7 +175,7 @@ def _pair_counts(texts: DataFrame, vocabulary, shards: int) -> DataFrame:
             order = np.argsort(own, kind="stable")
             ends = np.concatenate(([0], np.cumsum(np.bincount(own, minlength=shards))))
             parts = [(k, order[ends[k] : ends[k + 1]]) for k in range(shards) if ends[k + 1] > ends[k]]
-            yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in parts], pa.int32()), pa.array([grams[p].tobytes() for _, p in parts], pa.binary()), pa.array([counts[p].tobytes() for _, p in parts], pa.binary())], names=["shard", "grams", "counts"])
+            yield pa.RecordBatch.from_arrays([pa.array([k for k, _ in parts], pa.int32()), pa.array([_packed(grams[p]) for _, p in parts], pa.binary()), pa.array([counts[p].tobytes() for _, p in parts], pa.binary())], names=["shard", "grams", "counts"])
 
         for b in batches:
             for _, _, h, n, offsets in _read(b.column(0)):
@@ -177,8 +193,8 @@ def _pair_counts(texts: DataFrame, vocabulary, shards: int) -> DataFrame:
         shard, rows = None, []
 
         def done() -> pa.RecordBatch:
-            grams, counts = _added([np.frombuffer(g, np.uint32) for g, _ in rows], [np.frombuffer(c, np.uint32) for _, c in rows])
-            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([grams.tobytes()], pa.binary()), pa.array([counts.tobytes()], pa.binary())], names=["shard", "grams", "counts"])
+            grams, counts = _added([_unpacked(g) for g, _ in rows], [np.frombuffer(c, np.uint32) for _, c in rows])
+            return pa.RecordBatch.from_arrays([pa.array([shard], pa.int32()), pa.array([_packed(grams)], pa.binary()), pa.array([counts.tobytes()], pa.binary())], names=["shard", "grams", "counts"])
 
         for b in batches:
             for k, g, c in zip(*(x.to_pylist() for x in b.columns), strict=True):
@@ -201,12 +217,12 @@ def _added(grams: list[np.ndarray], counts: list[np.ndarray]) -> tuple[np.ndarra
 
 def _shard(grams: np.ndarray, shards: int) -> np.ndarray:
     """All pairs of one first word are in one shard."""
-    return (_mix((grams >> np.uint32(BITS)).astype(np.uint64) + np.uint64(1)) % np.uint64(shards)).astype(np.int64)
+    return (_mix((grams >> np.uint64(BITS)) + np.uint64(1)) % np.uint64(shards)).astype(np.int64)
 
 
 def _filter_places(grams: np.ndarray, bits: int) -> list[np.ndarray]:
     """Places in a shard's filter of so many bits."""
-    return [(_mix(grams.astype(np.uint64) * np.uint64(2 * k + 1) + np.uint64(k + 1)) % np.uint64(bits)).astype(np.int64) for k in range(HASHES)]
+    return [(_mix(grams * np.uint64(2 * k + 1) + np.uint64(k + 1)) % np.uint64(bits)).astype(np.int64) for k in range(HASHES)]
 
 
 def discounts(n: list[int]) -> tuple[float, float, float]:
@@ -238,13 +254,13 @@ class Model:
 
     def alone(self, pairs: np.ndarray) -> np.ndarray:
         """log2 of each word's probability if the model lacks the pair."""
-        v, w = pairs >> np.uint32(BITS), pairs & np.uint32((1 << BITS) - 1)
+        v, w = _halves(pairs)
         rare = np.where(w <= CLASSES, np.log2(self.vocabulary.types[np.minimum(w, CLASSES)]), 0.0)
         return np.log2(self.backoff[v]) + np.log2(self.share[w]) - rare
 
     def gain(self, pairs: np.ndarray, counts: np.ndarray) -> np.ndarray:
         """What a pair that the model holds so many times adds to that."""
-        v, w = pairs >> np.uint32(BITS), pairs & np.uint32((1 << BITS) - 1)
+        v, w = _halves(pairs)
         low = self.backoff[v] * self.share[w]
         return np.log2(((counts - _cut(counts, self.cuts)) / self.total[v] + low) / low)
 
@@ -266,10 +282,10 @@ class Model:
         return gains, maybe
 
 
-def train(texts: DataFrame, most: int = VOCABULARY, shard: int = SHARD, frequent: int = FREQUENT, bloom: int = BLOOM) -> tuple[Model, DataFrame] | None:
+def train(texts: DataFrame, shard: int = SHARD, frequent: int = FREQUENT, bloom: int = BLOOM) -> tuple[Model, DataFrame] | None:
     """The model of some texts and its sharded counts; None without any word. `texts` has the text alone."""
     spark = texts.sparkSession
-    vocabulary, total = _vocabulary(texts, most)
+    vocabulary, total = _vocabulary(texts)
     if not total:
         return None
     shards = -(-total // shard)
@@ -278,8 +294,7 @@ def train(texts: DataFrame, most: int = VOCABULARY, shard: int = SHARD, frequent
     def sums(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for grams, c in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
-                grams, c = np.frombuffer(grams, np.uint32), np.frombuffer(c, np.uint32).astype(np.int64)
-                v, w = grams >> np.uint32(BITS), grams & np.uint32((1 << BITS) - 1)
+                (v, w), c = _halves(_unpacked(grams)), np.frombuffer(c, np.uint32).astype(np.int64)
                 heads = np.concatenate(([0], np.flatnonzero(np.diff(v)) + 1))
                 rows = [np.zeros(len(heads), np.int64), v[heads], np.add.reduceat(c, heads), *(np.add.reduceat((c == k).astype(np.int64), heads) for k in (1, 2)), np.add.reduceat((c > 2).astype(np.int64), heads)]
                 yield _rows(*rows)
@@ -290,7 +305,7 @@ def train(texts: DataFrame, most: int = VOCABULARY, shard: int = SHARD, frequent
                 size = np.bincount(np.frexp(c.astype(float))[1], minlength=40)
                 yield _rows(np.full(len(size), 3), np.arange(len(size)), size, *[np.zeros(len(size))] * 3)
 
-    # at most 2 * VOCABULARY + 44 rows
+    # two rows a word and 44 others at most
     found = counts.mapInArrow(light(sums), "kind int, k long, a long, b long, c long, d long").groupBy("kind", "k").agg(*(F.sum(x).alias(x) for x in "abcd")).toArrow()
     kind, k, a, b, c, d = (found[x].to_numpy() for x in ("kind", "k", "a", "b", "c", "d"))
     pick = lambda n: (kind == n, k[kind == n])
@@ -298,14 +313,14 @@ def train(texts: DataFrame, most: int = VOCABULARY, shard: int = SHARD, frequent
     rows, at = pick(2)
     once[at] = a[rows]
     cuts = discounts(once[1:].tolist())
-    totals, backoff = np.ones(most), np.ones(most)
+    numbers = CLASSES + len(vocabulary.known)  # all but the start
+    totals, backoff = np.ones(numbers + 1), np.ones(numbers + 1)
     rows, at = pick(0)
     totals[at], backoff[at] = a[rows], (cuts[0] * b[rows] + cuts[1] * c[rows] + cuts[2] * d[rows]) / a[rows]
     rows, at = pick(1)
-    tails = np.zeros(most, np.int64)
+    tails = np.zeros(numbers + 1, np.int64)
     tails[at] = a[rows]
     own = discounts([int((tails == n).sum()) for n in (1, 2, 3, 4)])
-    numbers = CLASSES + len(vocabulary.known)  # all but the start
     left = _cut(tails, own)
     share = (tails - left) / tails.sum() + left.sum() / tails.sum() / numbers
     rows, at = pick(3)
@@ -318,16 +333,16 @@ def train(texts: DataFrame, most: int = VOCABULARY, shard: int = SHARD, frequent
     def tiers(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for b in batches:
             for k, grams, c in zip(*(x.to_pylist() for x in b.columns), strict=True):
-                grams, c = np.frombuffer(grams, np.uint32), np.frombuffer(c, np.uint32)
+                grams, c = _unpacked(grams), np.frombuffer(c, np.uint32)
                 often = c >= least
                 flags = np.zeros(max(8, min(room, 16 * int((~often).sum())) // 8 * 8), bool)
                 for place in _filter_places(grams[~often], len(flags)):
                     flags[place] = True
-                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), *(pa.array([x], pa.binary()) for x in (grams[often].tobytes(), c[often].tobytes(), np.packbits(flags, bitorder="little").tobytes()))], names=["shard", "grams", "counts", "bits"])
+                yield pa.RecordBatch.from_arrays([pa.array([k], pa.int32()), *(pa.array([x], pa.binary()) for x in (_packed(grams[often]), c[often].tobytes(), np.packbits(flags, bitorder="little").tobytes()))], names=["shard", "grams", "counts", "bits"])
 
     # `frequent` pairs and `bloom` bits at most
     tier = counts.mapInArrow(light(tiers), "shard int, grams binary, counts binary, bits binary").toArrow()
-    grams, often = (np.concatenate([np.frombuffer(x, np.uint32) for x in tier[c].to_pylist()]) for c in ("grams", "counts"))
+    grams, often = (np.concatenate([load(x) for x in tier[c].to_pylist()]) for c, load in (("grams", _unpacked), ("counts", lambda x: np.frombuffer(x, np.uint32))))
     order = np.argsort(grams)
     filters = [np.zeros(1, np.uint8)] * shards
     for n, x in zip(tier["shard"].to_pylist(), tier["bits"].to_pylist(), strict=True):
@@ -376,13 +391,13 @@ def score(docs: DataFrame, model: Model, counts: DataFrame, id_col: str, text_co
                 total += np.bincount(doc, weights=own.alone(pairs) + gains, minlength=b.num_rows)
                 asked.append((doc[open_ones], pairs[open_ones]))
             yield row(b.schema.field(0).type, task + at, at % own.shards, 1, counts=total.tobytes(), own=(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist(), n.tolist()))
-            doc, pairs = (np.concatenate(c) for c in zip(*asked, strict=True)) if asked else (n[:0], np.zeros(0, np.uint32))
+            doc, pairs = (np.concatenate(c) for c in zip(*asked, strict=True)) if asked else (n[:0], np.zeros(0, np.uint64))
             where = _shard(pairs, own.shards)
             order = np.argsort(where, kind="stable")
             ends = np.concatenate(([0], np.cumsum(np.bincount(where, minlength=own.shards))))
             for k in np.flatnonzero(np.diff(ends)).tolist():
                 part = order[ends[k] : ends[k + 1]]
-                yield row(b.schema.field(0).type, task + at, k, 2, _planes(doc[part]), pairs[part].tobytes())
+                yield row(b.schema.field(0).type, task + at, k, 2, _planes(doc[part]), _packed(pairs[part]))
 
     def answer(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         """Part 0 is a shard's counts, which stand before all that asks for them."""
@@ -392,11 +407,11 @@ def score(docs: DataFrame, model: Model, counts: DataFrame, id_col: str, text_co
                 part = b.column(2)[i].as_py()
                 if part == 0:
                     slot = b.column(1)[i].as_py()
-                    grams, held = (np.frombuffer(b.column(c)[i].as_py(), np.uint32) for c in (4, 5))
+                    grams, held = _unpacked(b.column(4)[i].as_py()), np.frombuffer(b.column(5)[i].as_py(), np.uint32)
                 elif part == 1:
                     yield b.slice(i, 1)
                 elif slot == b.column(1)[i].as_py() and len(grams):
-                    rows, pairs = _unplaned(b.column(3)[i].as_py()), np.frombuffer(b.column(4)[i].as_py(), np.uint32)
+                    rows, pairs = _unplaned(b.column(3)[i].as_py()), _unpacked(b.column(4)[i].as_py())
                     at = np.minimum(np.searchsorted(grams, pairs), len(grams) - 1)
                     hit = grams[at] == pairs
                     if hit.any():
